@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from phrasecat.llm import ogg_media, quality_cnn, secret_layers, token_counts, toxic_mil, zip_warc
+from phrasecat.llm import decontaminate, near_dup, ogg_media, pfair_mix, quality_cnn, quote_threads, secret_layers, token_counts, toxic_mil, zip_warc
 from phrasecat.llm.shared import table
 
 #: The tokenizer's file name in the folder of public vocabularies, and the limit of a context.
@@ -18,6 +19,22 @@ def op1_ogg_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op2_quality_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_cnn.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
+def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op4_quote_threads(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quote_threads.conversation_threads(table(spark, sf_dir, "conversations"))
+
+
+def op5_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+def op6_pfair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = pfair_mix.mixed(table(spark, sf_dir, "documents").select("doc_id", "source"))
+    return out.withColumn("source", F.coalesce("source", F.lit("")))
+
 
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from phrasecat import _tokenizer_assets
@@ -38,7 +55,11 @@ def op10_toxic_mil(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_ogg_media, op2_quality_cnn, op7_token_counts, op8_zip_warc, op9_secret_layers, op10_toxic_mil)}
+    every = (
+        op1_ogg_media, op2_quality_cnn, op3_decontaminate, op4_quote_threads, op5_near_dup,
+        op6_pfair_mix, op7_token_counts, op8_zip_warc, op9_secret_layers, op10_toxic_mil,
+    )
+    return {f.__name__: f for f in every}
 
 
 #: hex SHA-1 to base 32: five hex digits are four base-32 digits
@@ -57,4 +78,4 @@ FROM p JOIN best USING (h)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_zip_warc": OP8_SQL}
+    return {"op4_quote_threads": quote_threads.ORACLE, "op6_pfair_mix": pfair_mix.oracle(), "op8_zip_warc": OP8_SQL}

@@ -21,10 +21,13 @@ import lzma
 import re
 import zlib
 from collections import deque
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql.pandas.types import to_arrow_schema
 
-from phrasecat.llm.shared import map_texts, texts_of
+from phrasecat.llm.shared import from_columns, map_texts, texts_of
 
 MAX_LAYER = 1 << 24
 
@@ -212,3 +215,16 @@ def redact(text: str) -> str:
             out += [text[at:s], f"[{kind}]"]
         at = max(at, e)
     return "".join([*out, text[at:]]) if spans else text
+
+
+def redacted(docs: DataFrame) -> DataFrame:
+    """The documents (all their columns) with the secrets of their texts replaced; null texts stay null."""
+    where = docs.columns.index("text")
+    schema = to_arrow_schema(docs.schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = [t if t is None else redact(t) for t in batch.column(where).to_pylist()]
+            yield from_columns([*batch.columns[:where], texts, *batch.columns[where + 1 :]], schema)
+
+    return docs.mapInArrow(run, docs.schema)

@@ -130,7 +130,7 @@ def components(edges: DataFrame, label: str, *, most_rounds: int = 60) -> DataFr
         now = stored(star(star(now, True), False), label)
         # converged when every edge points at a root: no node is both a child and a parent, and every child has one parent
         found = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-        if (found[0], found[1]) == mark:
+        if not found[0] or (found[0], found[1]) == mark:
             break
         mark = (found[0], found[1])
     else:
