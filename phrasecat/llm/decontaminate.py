@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from phrasecat.llm.shared import Sent, arrow_schema, from_columns, texts_of
+from phrasecat.llm.shared import Sent, arrow_schema, from_columns, pieces, texts_of
 from phrasecat.llm.textbytes import grouped, mix, run_hashes
 
 SEED, SHORT, RARE_SHARE, LEAST_SCORE = 3, 8, 0.75, 0.55
@@ -179,7 +179,7 @@ def seeded_blocks(docs: DataFrame, benchmark: DataFrame) -> Iterator[Sent]:
         def count(batches: Iterator[pa.RecordBatch], sent=sent, schema=schema) -> Iterator[pa.RecordBatch]:
             table = sent.value
             lookup, total = Lookup(table), np.zeros(len(table), np.int64)
-            for batch in batches:
+            for batch in pieces(batches):
                 texts = _encoded(batch.column(0))
                 for a, z in grouped([len(t) for t in texts], 1 << 21):
                     w = Words(texts[a:z])
@@ -205,7 +205,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             items = sent.value
-            for batch in batches:
+            for batch in pieces(batches):
                 ids, texts = batch.column(0).to_pylist(), _encoded(batch.column(1))
                 for a, z in grouped([len(t) for t in texts], 1 << 21):
                     if found := matches(items, texts[a:z]):
@@ -224,7 +224,7 @@ def without_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             items = sent.value
-            for batch in batches:
+            for batch in pieces(batches):
                 texts = _encoded(batch.column(where))
                 keep = np.ones(len(texts), bool)
                 for a, z in grouped([len(t) for t in texts], 1 << 21):

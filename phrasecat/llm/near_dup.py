@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from phrasecat.llm.shared import arrow_schema, components, from_columns, stored, texts_of
+from phrasecat.llm.shared import arrow_schema, components, from_columns, pieces, stored, texts_of
 from phrasecat.llm.textbytes import grouped, mix, shingle_sets
 
 SYMBOLS, DISTANCE, CHUNKS = 32, 15, 8
@@ -61,7 +61,7 @@ def signed(docs: DataFrame) -> DataFrame:
     schema = arrow_schema(docs.sparkSession, ddl)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             texts = [t.encode("utf-8", "surrogatepass") for t in batch.column(1).to_pylist()]
             for a, z in grouped([len(t) for t in texts], 1 << 21):
                 sets = shingle_sets(texts[a:z])
@@ -219,7 +219,7 @@ def confirmed(docs: DataFrame, reps: DataFrame, groups: DataFrame) -> DataFrame:
 
     def sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("root", pa.int64()), ("blocks", pa.int64()), ("rep", pa.int64()), ("members", pa.binary())])
-        for batch in batches:
+        for batch in pieces(batches):
             raw = [t.encode("utf-8", "surrogatepass") for t in batch.column(3).to_pylist()]
             for a, z in grouped([len(t) for t in raw], 1 << 21):
                 sets = [s.astype("<u8").tobytes() for s in shingle_sets(raw[a:z])]

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from phrasecat.llm.labelled import remainder, sample
-from phrasecat.llm.shared import Sent, arrow_schema, from_columns, map_texts, texts_of
+from phrasecat.llm.shared import Sent, arrow_schema, from_columns, map_texts, pieces, texts_of
 
 FOLDS, HELD_OUT = 5, 0
 #: Bounds of the fitting sample: documents per class, and chunks taken (evenly over the text) from each.
@@ -190,7 +190,7 @@ def quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataF
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         net = sent.value
-        for batch in batches:
+        for batch in pieces(batches):
             score = score_texts(net, [t.encode("utf-8", "surrogatepass") for t in batch.column(1).to_pylist()])
             yield from_columns([batch.column(0), score, (score >= threshold).astype(np.int32)], schema)
 
@@ -205,7 +205,7 @@ def kept_by_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.3)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         net = sent.value
-        for batch in batches:
+        for batch in pieces(batches):
             texts = [(t or "").encode("utf-8", "surrogatepass") for t in batch.column(where).to_pylist()]
             yield batch.filter(pa.array(score_texts(net, texts) >= threshold))
 

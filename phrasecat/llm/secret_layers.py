@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from phrasecat.llm.shared import from_columns, map_texts, texts_of
+from phrasecat.llm.shared import from_columns, map_texts, pieces, texts_of
 
 MAX_LAYER = 1 << 24
 
@@ -223,7 +223,7 @@ def redacted(docs: DataFrame) -> DataFrame:
     schema = to_arrow_schema(docs.schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             texts = [t if t is None else redact(t) for t in batch.column(where).to_pylist()]
             yield from_columns([*batch.columns[:where], texts, *batch.columns[where + 1 :]], schema)
 

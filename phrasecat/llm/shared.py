@@ -73,6 +73,13 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(where)
 
 
+def pieces(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
+    """The same rows in small views, so that a task turns few of them into Python objects at a time."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def texts_of(docs: DataFrame, *more: str) -> DataFrame:
     """doc_id, text (null: empty) and the named columns, all else pruned."""
     return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"), *more)
@@ -83,10 +90,9 @@ def map_texts(docs: DataFrame, row: Callable[[str], tuple], schema: str, *, id_c
     full = f"{id_col} {dict(docs.dtypes)[id_col]}, {schema}"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows:
-                cols = list(zip(*(row(t.as_py()) for t in batch.column(1)), strict=True))
-                yield from_columns([batch.column(0), *cols], out)
+        for batch in pieces(batches):
+            cols = list(zip(*(row(t.as_py()) for t in batch.column(1)), strict=True))
+            yield from_columns([batch.column(0), *cols], out)
 
     out = arrow_schema(docs.sparkSession, full)
     return docs.mapInArrow(run, full)

@@ -24,7 +24,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from phrasecat.llm.shared import Sent, arrow_schema, from_columns, texts_of
+from phrasecat.llm.shared import Sent, arrow_schema, from_columns, pieces, texts_of
 
 #: Pieces remembered by a task, then forgotten: memory only, never results.
 MEMO = 400_000
@@ -200,7 +200,7 @@ def token_counts(docs: DataFrame, vocabulary: str, limit: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         count = Counter(sent.value)
-        for batch in batches:
+        for batch in pieces(batches, 4096):
             texts = batch.column(1).to_pylist()
             n = count(texts)
             yield from_columns([batch.column(0), [len(t.encode("utf-8", "surrogatepass")) for t in texts], n, [x > limit for x in n]], schema)

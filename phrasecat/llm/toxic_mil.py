@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from phrasecat.llm.labelled import remainder, sample
-from phrasecat.llm.shared import Sent, arrow_schema, from_columns, texts_of
+from phrasecat.llm.shared import Sent, arrow_schema, from_columns, pieces, texts_of
 from phrasecat.llm.textbytes import grouped, mix, run_hashes
 
 FOLDS, HELD_OUT = 4, 2
@@ -131,7 +131,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> Data
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = sent.value
-        for batch in batches:
+        for batch in pieces(batches):
             texts = [t.encode("utf-8", "surrogatepass") for t in batch.column(1).to_pylist()]
             for a, z in grouped([len(t) for t in texts], 1 << 21):
                 b = bags(texts[a:z])
