@@ -22,7 +22,7 @@ from pyspark.sql.window import Window
 
 BLOCK_DOCS = 8
 RESOLUTION = 64  # the largest weight; weights are integers from 1 up to it
-RANGE_ROWS = 20_000  # documents of a hash range, about
+RANGE_ROWS = 2_000  # documents of a hash range, about
 
 
 def order_hash(doc_id: Column) -> Column:
