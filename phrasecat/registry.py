@@ -2,10 +2,27 @@
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession
+
+
+def _load():
+    from phrasecat.oracles import relational, text, topics  # noqa: F401  importing them fills the tables
+
+    return text.Q, text.SQL
+
 
 def queries() -> dict:
-    return {}
+    return dict(_load()[0])
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(_load()[1])
+
+
+def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Device logs from text to category: the cluster report of the whole pipeline."""
+    from phrasecat.plans import pipeline, workloads
+    from phrasecat.sources import corpora
+
+    report = pipeline.run(corpora.event_logs(spark, sf_dir), workloads.QUICK).report
+    return report.select("cluster", "size", "density", "is_categorical", "top_phrases")
