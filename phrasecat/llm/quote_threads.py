@@ -99,16 +99,27 @@ def linked(mail: DataFrame) -> DataFrame:
 
 
 def with_roots(links: DataFrame, most_rounds: int = 64) -> DataFrame:
-    """Adds root and depth: each round every message's ancestor pointer jumps to its ancestor's ancestor."""
+    """Adds root and depth: each round every open message's ancestor pointer jumps to its ancestor's ancestor.
+
+    A message is settled once its pointer is a root; only open messages are joined, and only scopes that still
+    have some stay in the pool they look up, so short conversations leave after two or three rounds.
+    """
     links = stored(links, "quote-links")
-    at = links.filter("scope IS NOT NULL AND sent IS NOT NULL").select("scope", "sent", F.coalesce("parent", "sent").alias("root"), F.when(F.col("parent").isNotNull(), 1).otherwise(0).cast("long").alias("depth"))
+    pool = links.filter("scope IS NOT NULL AND sent IS NOT NULL").select(
+        "scope", "sent", F.coalesce("parent", "sent").alias("root"), F.when(F.col("parent").isNotNull(), 1).otherwise(0).cast("long").alias("depth"), F.col("parent").isNull().alias("final")
+    )
+    pool = stored(pool, "quote-roots")
+    at = pool.filter("final").drop("final")
     for _ in range(most_rounds):
-        up = at.select("scope", F.col("sent").alias("root"), F.col("root").alias("next"), F.col("depth").alias("more"))
-        step = at.join(up, ["scope", "root"]).select("scope", "sent", F.col("next").alias("root"), (F.col("depth") + F.col("more")).alias("depth"), (F.col("next") != F.col("root")).alias("moved"))
-        step = stored(step, "quote-roots")
-        at = step.drop("moved")
-        if step.filter("moved").isEmpty():
+        open_ = pool.filter("NOT final")
+        if open_.isEmpty():
             break
+        up = pool.select("scope", F.col("sent").alias("root"), F.col("root").alias("next"), F.col("depth").alias("more"), F.col("final").alias("ends"))
+        step = open_.join(up, ["scope", "root"]).select("scope", "sent", F.col("next").alias("root"), (F.col("depth") + F.col("more")).alias("depth"), F.col("ends").alias("final"))
+        step = stored(step, "quote-roots")
+        at = at.union(step.filter("final").drop("final"))
+        left = step.filter("NOT final").select("scope").distinct()
+        pool = stored(step.union(pool.filter("final")).join(left, "scope", "left_semi"), "quote-pool")
     return links.join(at, ["scope", "sent"], "left").select(
         "scope", "sent", "role", "clean", "n_quotes", "n_linked", "parent", F.coalesce("root", "sent").alias("root"), F.coalesce("depth", F.lit(0).cast("long")).alias("depth")
     )
