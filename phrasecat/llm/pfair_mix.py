@@ -52,20 +52,31 @@ def period(weights: DataFrame, resolution: int = RESOLUTION) -> DataFrame:
 
 
 def numbered(docs: DataFrame) -> DataFrame:
-    """Adds mix_number: the place, from 0, of each document within its source."""
+    """(row, mix_source, mix_number): each document as one struct, and its place, from 0, within its source.
+
+    Packed like that, columns of the documents can't clash with ours.
+    """
     total = docs.count()
     bits = max(0, min(31, (max(1, total // RANGE_ROWS) - 1).bit_length()))
-    keyed = docs.withColumn("mix_source", F.coalesce("source", F.lit(""))).withColumn("mix_hash", order_hash(F.col("doc_id"))).withColumn("mix_range", F.shiftright("mix_hash", 32 - bits))
+    keyed = docs.select(F.struct(*docs.columns).alias("row"), F.coalesce("source", F.lit("")).alias("mix_source"), order_hash(F.col("doc_id")).alias("mix_hash"))
+    keyed = keyed.withColumn("mix_range", F.shiftright("mix_hash", 32 - bits))
     counts = keyed.groupBy("mix_source", "mix_range").agg(F.count("*").alias("n"))
     upto = Window.partitionBy("mix_source").orderBy("mix_range").rowsBetween(Window.unboundedPreceding, -1)
     before = counts.select("mix_source", "mix_range", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("before"))
-    inside = Window.partitionBy("mix_source", "mix_range").orderBy("mix_hash", "doc_id")
+    inside = Window.partitionBy("mix_source", "mix_range").orderBy("mix_hash", "row.doc_id")
     ranked = keyed.withColumn("in_range", F.row_number().over(inside))
-    return ranked.join(before, ["mix_source", "mix_range"]).withColumn("mix_number", F.col("before") + F.col("in_range") - 1)
+    return ranked.join(before, ["mix_source", "mix_range"]).select("row", "mix_source", (F.col("before") + F.col("in_range") - 1).alias("mix_number"))
+
+
+MADE = ("mix_slot", "mix_release", "mix_deadline", "mix_position")
 
 
 def mixed(docs: DataFrame, weights: DataFrame | None = None, block_docs: int = BLOCK_DOCS, resolution: int = RESOLUTION) -> DataFrame:
-    """All columns of ``docs`` with mix_slot, mix_release, mix_deadline and mix_position; order by the last to read the mixture."""
+    """All columns of ``docs`` with mix_slot, mix_release, mix_deadline and mix_position (columns of these names are replaced).
+
+    Order by the last to read the mixture.
+    """
+    docs = docs.drop(*MADE)
     plan = period(default_weights(docs) if weights is None else weights, resolution)
     at = numbered(docs).withColumn("mix_block", F.expr(f"mix_number div {block_docs}"))
     # each document carries its source's weight; the slot inside the period comes by an equal key
@@ -74,7 +85,7 @@ def mixed(docs: DataFrame, weights: DataFrame | None = None, block_docs: int = B
     at = at.join(plan.select(F.col("source").alias("mix_source"), "k", "slot"), ["mix_source", "k"])
     slot = F.expr("(mix_block div a) * p + slot")
     return at.select(
-        *[docs[c] for c in docs.columns],
+        "row.*",
         slot.alias("mix_slot"),
         F.expr("(mix_block * p) div a").alias("mix_release"),
         F.expr("((mix_block + 1) * p + a - 1) div a").alias("mix_deadline"),

@@ -126,7 +126,7 @@ def gradients(net: Net, chunks: np.ndarray, counts: np.ndarray, y: np.ndarray) -
     win = np.ascontiguousarray(net.windows(chunks)).reshape(n, PLACES, WIDTH * DIM)
     raw = (win.reshape(-1, WIDTH * DIM) @ net.filters).reshape(n, PLACES, f)
     best = raw.argmax(1)
-    r = np.tanh(np.take_along_axis(raw, best[:, None], 1)[:, 0] + net.shift)
+    r = np.tanh(np.take_along_axis(raw, best[:, None], 1)[:, 0] + net.shift).astype(np.float32)  # as pooled: winners are found by equality
     pooled = combine(r, counts)
     p, hidden = net.head(pooled)
     d = ((p - y) / len(y)).astype(np.float32)

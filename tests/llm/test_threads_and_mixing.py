@@ -92,9 +92,9 @@ def test_every_block_runs_in_its_window(spark):
 
 def test_ranges_do_not_change_numbers(spark, monkeypatch):
     docs = spark.range(500).select(F.col("id").alias("doc_id"), F.lit("s").alias("source"))
-    want = {r.doc_id: r.mix_number for r in P.numbered(docs).collect()}
+    want = {r.row.doc_id: r.mix_number for r in P.numbered(docs).collect()}
     monkeypatch.setattr(P, "RANGE_ROWS", 10)
-    assert {r.doc_id: r.mix_number for r in P.numbered(docs).collect()} == want and sorted(want.values()) == list(range(500))
+    assert {r.row.doc_id: r.mix_number for r in P.numbered(docs).collect()} == want and sorted(want.values()) == list(range(500))
 
 
 def test_mixing_odd_tables(spark, odd_docs, no_docs):
