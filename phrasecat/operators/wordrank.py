@@ -54,18 +54,17 @@ def _step(flow: DataFrame, p: DataFrame, score: DataFrame, out: DataFrame, dampi
     return got.select("topic", "word", (F.col("got") * damping + F.col("p") * (1 - damping)).alias("s"))
 
 
-def _iterate(p, out, flow_of, damping, iters, tol, dangling, every: int = 5) -> tuple[DataFrame, list[float]]:
-    score, trace, before = p.select("topic", "word", F.col("p").alias("s")), [], None
-    for t in range(iters):
-        new = _step(flow_of(score), p, score, out, damping, dangling)
-        if tol is not None or (t + 1) % every == 0:
-            new = settle(new, "rank")
+def _iterate(p, out, flow_of, damping, iters, tol, dangling) -> tuple[DataFrame, list[float]]:
+    """Each step's scores are settled: a step reads them twice, so an unsettled chain would double with every step."""
+    score, trace = p.select("topic", "word", F.col("p").alias("s")), []
+    for _ in range(iters):
+        new = settle(_step(flow_of(score), p, score, out, damping, dangling), "rank")
         if tol is not None:
             moved = new.join(score.withColumnRenamed("s", "old"), ["topic", "word"]).agg(F.sum(F.abs(F.col("s") - F.col("old")))).first()[0] or 0.0
             trace.append(moved)
             if moved < tol:
                 return new, trace
-        score, before = new, score
+        score = new
     return score, trace
 
 

@@ -152,7 +152,7 @@ def _sets(kind: str, clause: str):
     query(f"SELECT lang, source, quality, count(*) AS n, {gid} AS gid FROM documents JOIN labels USING (doc_id) GROUP BY {clause}")(run)
 
 
-_sets("grouping_sets", "GROUPING SETS ((lang, quality), (source), ())" if False else "GROUPING SETS ((lang, quality, source), (lang), (source), ())")
+_sets("grouping_sets", "GROUPING SETS ((lang, quality, source), (lang), (source), ())")
 _sets("cube", "CUBE (lang, source, quality)")
 _sets("rollup", "ROLLUP (lang, source, quality)")
 

@@ -96,7 +96,7 @@ def test_keyed_draws_have_the_right_moments():
 @pytest.fixture(scope="module")
 def planted(spark):
     made = gibbs.generate(spark, M.TopicSpec(num_topics=3, seed=11), 60, 120, 60, 0.03)
-    return {k: v.localCheckpoint() if False else spark.createDataFrame(v.toPandas()) for k, v in made.items()}
+    return {k: spark.createDataFrame(v.toPandas()) for k, v in made.items()}
 
 
 def agreement(found, truth, k=3):
