@@ -63,7 +63,7 @@ def mark_breaks(tokens: Column, stops: tuple[str, ...], markers: tuple[str, ...]
 
 def phrase_runs(marked: Column) -> Column:
     """Maximal runs of words between breaks, as strings."""
-    return F.filter(F.transform(F.split(F.array_join(marked, " "), BREAK), F.trim), lambda p: p != "")
+    return F.filter(F.transform(F.split(F.array_join(marked, " "), BREAK), lambda p: F.trim(p)), lambda p: p != "")
 
 
 def masked(text: Column, rules: tuple[tuple[str, str], ...] = DOMAIN_RULES) -> Column:

@@ -39,7 +39,7 @@ def runs(text: Column, spec: DelimiterSpec) -> Column:
     if spec.max_phrase_words:
         n = spec.max_phrase_words
         pieces = F.transform(found, lambda p: F.regexp_extract_all(p, F.lit(rf"(?:[^ ]+(?: |$)){{1,{n}}}"), F.lit(0)))
-        found = F.transform(F.flatten(pieces), F.trim)
+        found = F.transform(F.flatten(pieces), lambda p: F.trim(p))
     return found
 
 

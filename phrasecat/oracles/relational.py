@@ -14,7 +14,8 @@ from phrasecat.sources.io import read_table
 
 
 def events(spark, d, *cols):
-    return read_table(spark, d, "events", list(cols) or None)
+    e = read_table(spark, d, "events", list(cols) or None)
+    return e.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in e.columns else e  # the files hold time without a zone
 
 
 # filters
@@ -152,7 +153,7 @@ def _sets(kind: str, clause: str):
     query(f"SELECT lang, source, quality, count(*) AS n, {gid} AS gid FROM documents JOIN labels USING (doc_id) GROUP BY {clause}")(run)
 
 
-_sets("grouping_sets", "GROUPING SETS ((lang, quality, source), (lang), (source), ())")
+_sets("grouping_sets", "GROUPING SETS ((lang, source, quality), (lang), (source), ())")
 _sets("cube", "CUBE (lang, source, quality)")
 _sets("rollup", "ROLLUP (lang, source, quality)")
 
