@@ -2,8 +2,8 @@
 
 A first pass over the corpus counts in how many documents each n-gram of the benchmark occurs; every item
 keeps its rarest ``RARE_SHARE`` of n-grams as seeds (a share of its own, so an item that leaked everywhere
-keeps seeds too).  A second pass meets the seeds with the documents, collects the stretches where at least two
-seeds of one item lie near each other, and aligns the item with each stretch.  An alignment's score is divided
+keeps seeds too).  A second pass meets the seeds with the documents, collects the stretches where two seeds of
+one item lie near each other, or a very rare one by itself, and aligns the item with each stretch.  An alignment's score is divided
 by that of a perfect copy; substitutions, insertions and deletions of words only lower it.
 
 The benchmark is sent to the tasks in blocks of at most ``BLOCK_WORDS`` words, each block over the whole corpus.
@@ -25,7 +25,8 @@ from pyspark.sql import functions as F
 from phrasecat.llm.shared import Sent, arrow_schema, from_columns, pieces, texts_of
 from phrasecat.llm.textbytes import grouped, mix, run_hashes
 
-SEED, SHORT, RARE_SHARE, LEAST_SCORE = 3, 8, 0.75, 0.55
+SEED, SHORT, RARE_SHARE, LEAST_SCORE = 3, 8, 0.9, 0.55
+SOLE = 5  # a seed in so few documents is enough by itself; of others, two must lie near each other
 BLOCK_WORDS = 2_000_000
 MATCH, MISMATCH, GAP = 2, -1, -1
 
@@ -91,7 +92,7 @@ class Items:
         rank = np.arange(len(order)) - np.r_[0, np.cumsum(n)[:-1]][self.item[order]]
         kept = order[rank < np.maximum(2, np.ceil(RARE_SHARE * n))[self.item[order]]]
         by = kept[np.argsort(self.gram[kept], kind="stable")]
-        self.gram, self.item, self.place = self.gram[by], self.item[by], self.place[by]
+        self.gram, self.item, self.place, self.weight = self.gram[by], self.item[by], self.place[by], np.where(df[by] <= SOLE, 2, 1)
         self.seeds, self.begin = np.unique(self.gram, return_index=True)
         self.count = np.diff(np.r_[self.begin, len(self.gram)])
         return self
@@ -115,8 +116,8 @@ def smith_waterman(item: np.ndarray, words: np.ndarray) -> tuple[int, int]:
     return best, end
 
 
-def aligned(items: Items, k: int, words: np.ndarray, at: list[int]) -> tuple[float, int, int] | None:
-    """Best score of item k near the seed hits ``at`` (sorted places in ``words``), with its stretch; None below the threshold."""
+def aligned(items: Items, k: int, words: np.ndarray, at: list[int], weight: list[int]) -> tuple[float, int, int] | None:
+    """Best score of item k near the seed hits ``at`` (sorted places in ``words``) of these weights, with its stretch; None below the threshold."""
     item = items.words[k]
     m = len(item)
     need, least = min(2, m - SEED + 1), 1.0 if m < SHORT else LEAST_SCORE
@@ -125,7 +126,7 @@ def aligned(items: Items, k: int, words: np.ndarray, at: list[int]) -> tuple[flo
     for b in range(1, len(at) + 1):
         if b < len(at) and at[b] - at[b - 1] <= m:
             continue
-        if b - a >= need:
+        if sum(weight[a:b]) >= need:
             lo, hi = max(0, at[a] - m), min(len(words), at[b - 1] + SEED + m)
             score, end = smith_waterman(item, words[lo:hi])
             if score >= least * MATCH * m and (best is None or score / (MATCH * m) > best[0]):
@@ -143,18 +144,20 @@ def matches(items: Items, texts: list[bytes]) -> list[tuple[int, int, float, int
         return []
     n = items.count[row]
     entry = np.repeat(items.begin[row], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-    p, item = np.repeat(p, n), items.item[entry]
+    p, item, weight = np.repeat(p, n), items.item[entry], items.weight[entry]
     order = np.lexsort((p, item, w.text[p]))
-    p, item = p[order], item[order]
+    p, item, weight = p[order], item[order], weight[order]
+    once = np.r_[True, (p[1:] != p[:-1]) | (item[1:] != item[:-1])]  # a gram that an item repeats counts once a place
+    p, item, weight = p[once], item[once], weight[once]
     text = w.text[p]
     at = np.flatnonzero(np.r_[True, (text[1:] != text[:-1]) | (item[1:] != item[:-1])])
     out = []
     for s, e in zip(at.tolist(), [*at[1:].tolist(), len(p)], strict=True):
         t, k = int(text[s]), int(item[s])
-        if e - s < min(2, len(items.words[k]) - SEED + 1):
+        if weight[s:e].sum() < min(2, len(items.words[k]) - SEED + 1):
             continue
         first = w.first[t]
-        found = aligned(items, k, w.hash[first : w.first[t + 1]], sorted(set((p[s:e] - first).tolist())))
+        found = aligned(items, k, w.hash[first : w.first[t + 1]], (p[s:e] - first).tolist(), weight[s:e].tolist())
         if found:
             out.append((t, k, found[0], int(w.start_in_text[first + found[1]]), int(w.end_in_text[first + found[2] - 1])))
     return out

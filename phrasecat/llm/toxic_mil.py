@@ -160,6 +160,8 @@ def offending(model: Model, text: str, least: float = 0.3) -> list[tuple[int, in
     """Stretches (UTF-8 offsets) of the sentences whose own probability reaches ``least``."""
     raw = text.encode("utf-8", "surrogatepass")
     b = bags([raw])
-    p = model.sentences(b) if len(b.document) else []
+    if not len(b.document):
+        return []
+    p = model.sentences(b)
     ends = [*b.start[1:], len(raw)]
     return [(int(s), int(e), float(x)) for s, e, x in zip(b.start, ends, p, strict=True) if x >= least]

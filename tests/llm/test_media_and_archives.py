@@ -40,7 +40,7 @@ def test_round_trip(size):
 
 def test_lacing_of_multiples_of_255_and_foreign_streams():
     packets = [b"x" * 510, b"", b"y" * 3]
-    lacing = b"".join(map(O.lacing_of, packets))
+    lacing = b"".join(O.lacing_of(len(p)) for p in packets)
     pages = O.one_page(7, 0, 2, 0, O.lacing_of(1), b"h") + O.one_page(8, 0, 2, 0, O.lacing_of(1), b"k") + O.one_page(7, 1, 4, 9, lacing, b"".join(packets))
     streams, damaged = O.read_ogg(b"junk" + pages)
     assert streams[7].packets == [b"h", *packets] and streams[8].packets == [b"k"] and damaged == 1
