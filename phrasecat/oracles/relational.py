@@ -223,7 +223,7 @@ def window_frames(spark, d):
 
 
 @query(
-    """SELECT user_id, session, count(*) AS n FROM (SELECT user_id, sum(CASE WHEN gap IS NULL OR gap > 43200000000 THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session
+    """SELECT user_id, session, count(*) AS n FROM (SELECT user_id, CAST(sum(CASE WHEN gap IS NULL OR gap > 43200000000 THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS BIGINT) AS session
 FROM (SELECT *, epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) AS gap FROM events)) GROUP BY user_id, session"""
 )
 def window_sessions(spark, d):
