@@ -13,11 +13,12 @@ def near_in_time(left: DataFrame, right: DataFrame, key: str, ts: str, gap_s: in
     Both sides are cut into buckets of the gap's length; a right row is filed under its bucket and both neighbours, so equal
     buckets meet and the exact condition decides: no cross product inside a key.
     """
-    bucket = lambda c: F.floor(F.unix_micros(c) / F.lit(gap_s * 1_000_000)).cast("long")
-    l_ = left.withColumn("bucket", bucket(F.col(ts)))
+    micros = lambda c: F.unix_micros(F.col(c).cast("timestamp"))  # noqa: E731  also for times without a zone
+    bucket = lambda c: F.floor(micros(c) / F.lit(gap_s * 1_000_000)).cast("long")
+    l_ = left.withColumn("bucket", bucket(ts))
     r = right.select(*[F.col(c).alias(f"r_{c}") for c in right.columns])
-    r = r.withColumn("bucket", F.explode(F.sequence(bucket(F.col(f"r_{ts}")) - 1, bucket(F.col(f"r_{ts}")) + 1)))
-    close = F.abs(F.unix_micros(ts) - F.unix_micros(f"r_{ts}")) <= gap_s * 1_000_000
+    r = r.withColumn("bucket", F.explode(F.sequence(bucket(f"r_{ts}") - 1, bucket(f"r_{ts}") + 1)))
+    close = F.abs(micros(ts) - micros(f"r_{ts}")) <= gap_s * 1_000_000
     return l_.join(r, (l_[key] == r[f"r_{key}"]) & (l_["bucket"] == r["bucket"]) & close).drop(l_["bucket"]).drop(r["bucket"])
 
 

@@ -71,7 +71,8 @@ def test_flat_clusters_and_silhouette_in_memory():
     d = np.abs(x - x.T)
     got = bow.average_linkage(d, [2, 3])
     assert got[3].tolist() == [0, 0, 1, 1, 2] and len(set(got[2])) == 2
-    assert 0.8 < bow.silhouette_of(d, np.array([0, 0, 1, 1, 2])) < 1
+    by_hand = (1 - 0.1 / 5.1, 1 - 0.1 / 5.0, 1 - 0.2 / 4.0, 1 - 0.2 / 3.8, 0.0)  # the last is a singleton
+    assert bow.silhouette_of(d, np.array([0, 0, 1, 1, 2])) == pytest.approx(sum(by_hand) / 5)
 
 
 def test_range_and_as_of_joins(spark, sf):
