@@ -83,12 +83,19 @@ def walk_input(spark):
 
 
 def test_golden_walk(spark):
+    def plain(steps):  # a and c give all to b, b gives half to each
+        a = b = c = 1 / 3
+        for _ in range(steps):
+            a, b, c = 0.85 * b / 2 + 0.05, 0.85 * (a + c) + 0.05, 0.85 * b / 2 + 0.05
+        return {"a": a, "b": b, "c": c}
+
+    assert plain(300) == pytest.approx({"a": 0.256757, "b": 0.486486, "c": 0.256757}, abs=1e-6)
     args = walk_input(spark)
     trace: list = []
-    got = {r.word: r.score for r in wordrank.rank_implicit(*args, iters=100, tol=1e-10, trace=trace).collect()}
-    assert got["b"] == pytest.approx(0.486486, abs=1e-6) and got["a"] == got["c"] == pytest.approx(0.256757, abs=1e-6)
-    assert sum(got.values()) == pytest.approx(1) and len(trace) >= 100 or trace[-1] < 1e-10
-    assert trace == sorted(trace, reverse=True)
+    got = {r.word: r.score for r in wordrank.rank_implicit(*args, iters=12, tol=1e-10, trace=trace).collect()}
+    assert got == pytest.approx(plain(12)) and sum(got.values()) == pytest.approx(1)
+    assert len(trace) == 12 and trace == sorted(trace, reverse=True)
+    assert len(wordrank.rank_implicit(*args, iters=12, tol=0.5).collect()) == 3
     still = {r.word: r.score for r in wordrank.rank_implicit(*args, damping=0.0, iters=3).collect()}
     assert still == pytest.approx({w: 1 / 3 for w in "abc"})
 
