@@ -24,5 +24,5 @@ def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     from phrasecat.plans import pipeline, workloads
     from phrasecat.sources import corpora
 
-    report = pipeline.run(corpora.event_logs(spark, sf_dir), workloads.QUICK).report
+    report = pipeline.run(corpora.event_logs(spark, sf_dir), workloads.QUICK.with_(sweeps=3, burn_in=1, rank_iters=6)).report
     return report.select("cluster", "size", "density", "is_categorical", "top_phrases")
