@@ -3,6 +3,8 @@
 A sentence's probability is a logistic function of its hashed words; a document is toxic if any sentence
 is: P = 1 - prod(1 - p).  The gradient of the document loss flows to each sentence in proportion to its
 share, so sentence scores are learnt though only documents are labelled, and ``offending`` names them.
+In a document's score the many sentences of low probability together add a bounded amount, so that long
+clean texts do not add up to toxic ones.
 
 Defined results: null or empty text -> the score of a document without sentences (0); texts are read whole;
 repeated rows give repeated scores; without labelled rows every score is 0; an empty table gives an empty
@@ -24,9 +26,11 @@ from phrasecat.llm.shared import Sent, arrow_schema, from_columns, pieces, texts
 from phrasecat.llm.textbytes import grouped, mix, run_hashes
 
 FOLDS, HELD_OUT = 4, 2
-#: Bounds of the fitting sample: documents per class, and the longest text taken into it.
+#: Bounds of the fitting sample: documents per class, and bytes of their texts per class; no text is left out for its length.
 TRAIN_ROWS = {0: 3000, 1: 1500}
-TRAIN_BYTES = 16_384
+TRAIN_TOTAL = {0: 16 << 20, 1: 8 << 20}
+#: Sentences less likely than this are weak; those of a document, however many, count as one of 1 - exp(-LEAK).
+WEAK, LEAK = 0.2, 0.1
 BITS = 20
 PREFIXES = (4, 6)  # bytes
 
@@ -77,8 +81,11 @@ class Model:
         return logistic(z)
 
     def documents(self, b: Bags) -> np.ndarray:
-        miss = np.log1p(-np.minimum(self.sentences(b), 1 - 1e-9))
-        return -np.expm1(np.bincount(b.document, miss, b.n_documents))
+        p = np.minimum(self.sentences(b), 1 - 1e-9)
+        miss, weak = -np.log1p(-p), p < WEAK
+        strong = np.bincount(b.document, miss * ~weak, b.n_documents)
+        # length alone never makes a text toxic: what weak sentences add levels off
+        return -np.expm1(LEAK * np.expm1(-np.bincount(b.document, miss * weak, b.n_documents) / LEAK) - strong)
 
 
 def fit(texts: list[bytes], y: np.ndarray, *, rounds: int = 140, rate: float = 2.0, lasso: float = 1.5, calm: float = 25.0, least: int = 5) -> Model:
@@ -116,9 +123,23 @@ def fit(texts: list[bytes], y: np.ndarray, *, rounds: int = 140, rate: float = 2
 
 
 def fitted(docs: DataFrame, labels: DataFrame) -> Model:
-    """Fit on the bounded sample of the learning folds, in the driver (at most TRAIN_ROWS texts of TRAIN_BYTES)."""
-    rows = sample(docs.filter(F.octet_length("text") <= TRAIN_BYTES), labels, "toxic", remainder(F.col("doc_id"), FOLDS) != HELD_OUT, TRAIN_ROWS)
-    got = rows.select("doc_id", "text", "y").toArrow().sort_by("doc_id")
+    """Fit on the bounded sample of the learning folds, in the driver.
+
+    In the order of the id hash, texts of any length are taken until TRAIN_TOTAL bytes of the class are reached (the
+    text that reaches it is still whole).
+    """
+    rows = sample(docs, labels, "toxic", remainder(F.col("doc_id"), FOLDS) != HELD_OUT, TRAIN_ROWS)
+    sizes = rows.groupBy("doc_id", "y").agg(F.sum(F.octet_length("text")).alias("size")).withColumn("h", F.xxhash64("doc_id"))
+    found = sizes.toArrow().sort_by([("h", "ascending"), ("doc_id", "ascending")]).to_pylist()
+    held, ids = dict.fromkeys(TRAIN_TOTAL, 0), []
+    for r in found:
+        if held[r["y"]] < TRAIN_TOTAL[r["y"]]:
+            held[r["y"]] += r["size"]
+            ids.append((r["doc_id"], int(r["y"])))
+    if not ids:
+        return fit([], np.zeros(0, int))
+    chosen = docs.sparkSession.createDataFrame(ids, f"doc_id {dict(docs.dtypes)['doc_id']}, y int")
+    got = docs.select("doc_id", "text").filter("text IS NOT NULL").join(F.broadcast(chosen), "doc_id").toArrow().sort_by("doc_id")
     return fit([t.encode("utf-8", "surrogatepass") for t in got["text"].to_pylist()], got["y"].to_numpy().astype(int))
 
 

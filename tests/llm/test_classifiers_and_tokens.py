@@ -104,3 +104,33 @@ def test_offending_sentence_is_found():
     (found,) = X.offending(model, text)
     assert "viletermb" in text[found[0] : found[1]] and "word1" not in text[found[0] : found[1]]
     assert X.offending(model, "") == []
+
+
+def test_long_clean_texts_stay_clean_and_long_labelled_texts_are_learnt_from(spark, monkeypatch):
+    rng = np.random.default_rng(2)
+    words = [f"word{i}" for i in range(200)]
+
+    def text(sentences, bad=False):
+        out = [" ".join(rng.choice(words, 7)) for _ in range(sentences)]
+        if bad:
+            out[sentences // 2] += " vileterm"
+        return ". ".join(out)
+
+    # one toxic label in ten has no toxic word: noise that the bias must bear
+    rows = [(i, text(400 if i % 10 == 1 else 12, i % 3 == 0 and i % 30 > 0), int(i % 3 == 0)) for i in range(600)]
+    assert max(len(t) for _, t, _ in rows) > 16_384
+    docs = spark.createDataFrame([r[:2] for r in rows], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, y) for i, _, y in rows], "doc_id long, toxic int")
+    seen = []
+    plain = X.fit
+    monkeypatch.setattr(X, "fit", lambda texts, y: seen.append(texts) or plain(texts, y))
+    model = X.fitted(docs, labels)
+    assert max(len(t) for t in seen[0]) > 16_384
+    clean = text(60_000)
+    assert len(clean) > 3_000_000
+    cuts = [clean[:n].encode() for n in (100_000, 500_000, 1_000_000, len(clean))]
+    assert (model.documents(X.bags(cuts)) < 0.3).all()
+    assert (model.documents(X.bags([c + b". word1 vileterm word2" for c in cuts])) >= 0.3).all()
+    monkeypatch.setattr(X, "TRAIN_TOTAL", {0: 1, 1: 5_000})
+    X.fitted(docs, labels)
+    assert sum(len(t) for t in seen[1]) < 100_000 and len(seen[1]) > 2
