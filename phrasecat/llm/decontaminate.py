@@ -1,10 +1,10 @@
-"""Benchmark decontamination: rare n-gram seeds, then Smith-Waterman alignment of words.
+"""Benchmark decontamination: n-gram seeds, then Smith-Waterman alignment of words.
 
-A first pass over the corpus counts in how many documents each n-gram of the benchmark occurs; every item
-keeps its rarest ``RARE_SHARE`` of n-grams as seeds (a share of its own, so an item that leaked everywhere
-keeps seeds too).  A second pass meets the seeds with the documents, collects the stretches where two seeds of
-one item lie near each other, or a very rare one by itself, and aligns the item with each stretch.  An alignment's score is divided
-by that of a perfect copy; substitutions, insertions and deletions of words only lower it.
+Every n-gram of an item is a seed, however often the corpus holds it, so a decision depends on the document and the
+item alone.  A pass meets the seeds with the documents and collects the stretches around seeds of one item, single
+ones too; a stretch that holds too few of the item's words for the threshold is left (no alignment could reach it),
+with all others the item is aligned.  An alignment's score is divided by that of a perfect copy; substitutions,
+insertions and deletions of words only lower it.  A copy without ``SEED`` unchanged words in a row is not found.
 
 The benchmark is sent to the tasks in blocks of at most ``BLOCK_WORDS`` words, each block over the whole corpus.
 
@@ -25,8 +25,7 @@ from pyspark.sql import functions as F
 from phrasecat.llm.shared import Sent, arrow_schema, from_columns, pieces, texts_of
 from phrasecat.llm.textbytes import grouped, mix, run_hashes
 
-SEED, SHORT, RARE_SHARE, LEAST_SCORE = 3, 8, 0.9, 0.55
-SOLE = 5  # a seed in so few documents is enough by itself; of others, two must lie near each other
+SEED, SHORT, LEAST_SCORE = 3, 8, 0.55
 BLOCK_WORDS = 2_000_000
 MATCH, MISMATCH, GAP = 2, -1, -1
 
@@ -82,22 +81,38 @@ class Items:
         p = np.flatnonzero(w.grams)
         self.gram, self.item = w.grams[p], w.text[p]
         self.place = p - w.first[self.item]
-        self.table = np.unique(self.gram)
-
-    def seed(self, seen: np.ndarray) -> Items:
-        """Keep each item's rarest grams; ``seen``: documents with each gram of ``table``."""
-        df = seen[np.searchsorted(self.table, self.gram)]
-        order = np.lexsort((self.place, df, self.item))
-        n = np.bincount(self.item, minlength=len(self.ids))
-        rank = np.arange(len(order)) - np.r_[0, np.cumsum(n)[:-1]][self.item[order]]
-        kept = order[rank < np.maximum(2, np.ceil(RARE_SHARE * n))[self.item[order]]]
-        by = kept[np.argsort(self.gram[kept], kind="stable")]
-        self.gram, self.item, self.place, self.weight = self.gram[by], self.item[by], self.place[by], np.where(df[by] <= SOLE, 2, 1)
+        by = np.argsort(self.gram, kind="stable")
+        self.gram, self.item, self.place = self.gram[by], self.item[by], self.place[by]
         self.seeds, self.begin = np.unique(self.gram, return_index=True)
         self.count = np.diff(np.r_[self.begin, len(self.gram)])
+        self.vocabulary = np.unique(w.hash)
+        # for each item, which words of the vocabulary it has, and how often
+        self.known = [np.unique(np.searchsorted(self.vocabulary, x), return_counts=True) for x in self.words]
+
+    @property
+    def table(self) -> np.ndarray:
+        return self.seeds
+
+    def seed(self, seen: np.ndarray) -> Items:
+        """Every gram is a seed, in however many documents (``seen``) it occurs."""
         return self
 
 
+def hopeless(items: Items, k: int, window: np.ndarray) -> bool:
+    """Whether so few of item k's words are in ``window`` (vocabulary places, -1: other words) that no alignment can reach the threshold.
+
+    An alignment matches each word of the window once at most, and nothing but a match adds to its score.
+    """
+    m, (ids, n) = len(items.words[k]), items.known[k]
+    have = np.bincount(window + 1, minlength=len(items.vocabulary) + 1)[ids + 1] if len(window) > len(items.vocabulary) else _counts(window, ids)
+    return MATCH * np.minimum(have, n).sum() < (1.0 if m < SHORT else LEAST_SCORE) * MATCH * m
+
+
+def _counts(window: np.ndarray, ids: np.ndarray) -> np.ndarray:
+    row = np.sort(window)
+    return np.searchsorted(row, ids, side="right") - np.searchsorted(row, ids)
+
+
 def smith_waterman(item: np.ndarray, words: np.ndarray) -> tuple[int, int]:
     """Best local alignment score and the end (exclusive) of its stretch in ``words``.
 
@@ -116,23 +131,28 @@ def smith_waterman(item: np.ndarray, words: np.ndarray) -> tuple[int, int]:
     return best, end
 
 
-def aligned(items: Items, k: int, words: np.ndarray, at: list[int], weight: list[int]) -> tuple[float, int, int] | None:
-    """Best score of item k near the seed hits ``at`` (sorted places in ``words``) of these weights, with its stretch; None below the threshold."""
+def aligned(items: Items, k: int, words: np.ndarray, known: np.ndarray, at: list[int]) -> tuple[float, int, int] | None:
+    """Best score of item k near the seed hits ``at`` (sorted places in ``words``), with its stretch; None below the threshold.
+
+    ``known``: the place of each word in the vocabulary of the items.
+    """
     item = items.words[k]
     m = len(item)
-    need, least = min(2, m - SEED + 1), 1.0 if m < SHORT else LEAST_SCORE
+    least = 1.0 if m < SHORT else LEAST_SCORE
     best: tuple[float, int, int] | None = None
     a = 0
     for b in range(1, len(at) + 1):
         if b < len(at) and at[b] - at[b - 1] <= m:
             continue
-        if sum(weight[a:b]) >= need:
-            lo, hi = max(0, at[a] - m), min(len(words), at[b - 1] + SEED + m)
-            score, end = smith_waterman(item, words[lo:hi])
-            if score >= least * MATCH * m and (best is None or score / (MATCH * m) > best[0]):
-                _, back = smith_waterman(item[::-1], words[lo : lo + end][::-1])
-                best = (score / (MATCH * m), lo + end - back, lo + end)
+        # a copy at the threshold has fewer than m inserted words
+        lo, hi = max(0, at[a] - 2 * m), min(len(words), at[b - 1] + SEED + 2 * m)
         a = b
+        if hopeless(items, k, known[lo:hi]):
+            continue
+        score, end = smith_waterman(item, words[lo:hi])
+        if score >= least * MATCH * m and (best is None or score / (MATCH * m) > best[0]):
+            _, back = smith_waterman(item[::-1], words[lo : lo + end][::-1])
+            best = (score / (MATCH * m), lo + end - back, lo + end)
     return best
 
 
@@ -144,20 +164,20 @@ def matches(items: Items, texts: list[bytes]) -> list[tuple[int, int, float, int
         return []
     n = items.count[row]
     entry = np.repeat(items.begin[row], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-    p, item, weight = np.repeat(p, n), items.item[entry], items.weight[entry]
+    p, item = np.repeat(p, n), items.item[entry]
     order = np.lexsort((p, item, w.text[p]))
-    p, item, weight = p[order], item[order], weight[order]
+    p, item = p[order], item[order]
     once = np.r_[True, (p[1:] != p[:-1]) | (item[1:] != item[:-1])]  # a gram that an item repeats counts once a place
-    p, item, weight = p[once], item[once], weight[once]
+    p, item = p[once], item[once]
     text = w.text[p]
+    place = np.minimum(np.searchsorted(items.vocabulary, w.hash), len(items.vocabulary) - 1)
+    known = np.where(items.vocabulary[place] == w.hash, place, -1)
     at = np.flatnonzero(np.r_[True, (text[1:] != text[:-1]) | (item[1:] != item[:-1])])
     out = []
     for s, e in zip(at.tolist(), [*at[1:].tolist(), len(p)], strict=True):
         t, k = int(text[s]), int(item[s])
-        if weight[s:e].sum() < min(2, len(items.words[k]) - SEED + 1):
-            continue
-        first = w.first[t]
-        found = aligned(items, k, w.hash[first : w.first[t + 1]], (p[s:e] - first).tolist(), weight[s:e].tolist())
+        first, last = w.first[t], w.first[t + 1]
+        found = aligned(items, k, w.hash[first:last], known[first:last], (p[s:e] - first).tolist())
         if found:
             out.append((t, k, found[0], int(w.start_in_text[first + found[1]]), int(w.end_in_text[first + found[2] - 1])))
     return out
@@ -168,34 +188,14 @@ def _encoded(column: pa.Array) -> list[bytes]:
 
 
 def seeded_blocks(docs: DataFrame, benchmark: DataFrame) -> Iterator[Sent]:
-    """Blocks of the benchmark, each of bounded size, with the seeds that the whole corpus makes rare."""
+    """Blocks of the benchmark, each of bounded size."""
     spark = docs.sparkSession
     items = benchmark.filter("item_id IS NOT NULL AND text IS NOT NULL").groupBy("item_id", "text").agg(F.lit(1).alias("one")).select("item_id", "text")
     size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     blocks = max(1, -(-size // (6 * BLOCK_WORDS)))
     for b in range(blocks):
         rows = items.filter(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b).toArrow().sort_by([("item_id", "ascending"), ("text", "ascending")])
-        block = Items(rows["item_id"].to_pylist(), _encoded(rows["text"]))
-        sent = Sent(spark, block.table)
-        schema = arrow_schema(spark, "row long, n long")
-
-        def count(batches: Iterator[pa.RecordBatch], sent=sent, schema=schema) -> Iterator[pa.RecordBatch]:
-            table = sent.value
-            lookup, total = Lookup(table), np.zeros(len(table), np.int64)
-            for batch in pieces(batches):
-                texts = _encoded(batch.column(0))
-                for a, z in grouped([len(t) for t in texts], 1 << 21):
-                    w = Words(texts[a:z])
-                    p, row = lookup.find(w.grams)
-                    total += np.bincount(np.unique(w.text[p] * len(table) + row) % max(1, len(table)), minlength=len(table))
-            used = np.flatnonzero(total)
-            if len(used):
-                yield from_columns([used, total[used]], schema)
-
-        seen = np.zeros(len(block.table), np.int64)
-        counted = docs.select("text").mapInArrow(count, "row long, n long").groupBy("row").agg(F.sum("n").alias("n")).toArrow()
-        seen[counted["row"].to_numpy()] = counted["n"].to_numpy()
-        yield Sent(spark, block.seed(seen))
+        yield Sent(spark, Items(rows["item_id"].to_pylist(), _encoded(rows["text"])))
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

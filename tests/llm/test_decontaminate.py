@@ -86,3 +86,26 @@ def test_odd_tables(spark, odd_docs, no_docs):
     assert {(r.doc_id, r.item_id) for r in rows} == {(None, 5)} and len(rows) == 1
     assert D.contaminated(no_docs, bench).count() == 0 and D.contaminated(odd_docs, bench.filter("false")).count() == 0
     assert D.without_contaminated(odd_docs, bench).count() == 7
+
+
+def test_an_edited_copy_with_one_seed_is_found_at_any_number_of_copies(spark):
+    item = [f"k{i}" for i in range(15)]
+    copy = " ".join(f"r{i}" if i in (2, 5, 8, 11) else w for i, w in enumerate(item))
+    bench = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    for n in (1, 6, 100, 1000):
+        docs = [(i, f"x{i} y {copy} z") for i in range(n)] + [(n, " ".join(item)), (n + 1, "k12 k13 k14 and nothing more of it")]
+        df = spark.createDataFrame(docs, "doc_id long, text string")
+        got = {r.doc_id: round(r.score, 2) for r in D.contaminated(df, bench).collect()}
+        assert got == {**dict.fromkeys(range(n), 0.6), n: 1.0}
+        assert [r.doc_id for r in D.without_contaminated(df, bench).collect()] == [n + 1]
+
+
+def test_stretches_left_out_have_no_alignment():
+    rng = np.random.default_rng(3)
+    for _ in range(300):
+        words = [f"w{i}" for i in rng.integers(0, 12, 40)]
+        items = D.Items([1], [" ".join(f"w{i}" for i in rng.integers(0, 12, rng.integers(8, 20))).encode()])
+        w = D.Words([" ".join(words).encode()])
+        at = np.minimum(np.searchsorted(items.vocabulary, w.hash), len(items.vocabulary) - 1)
+        if D.hopeless(items, 0, np.where(items.vocabulary[at] == w.hash, at, -1)):
+            assert D.smith_waterman(items.words[0], w.hash)[0] < D.LEAST_SCORE * D.MATCH * len(items.words[0])
