@@ -41,7 +41,8 @@ ASSIGN_LEAST, ACCESS_LEAST = 6, 20
 _KEY = re.compile(r"(?:password|passwd|secret|token|api_?key)", re.IGNORECASE | re.ASCII)
 _PERCENT = re.compile(r"(?:%[0-9A-Fa-f]{2})+")
 _UNICODE = re.compile(r"\\u[0-9A-Fa-f]{4}|\\U[0-9A-Fa-f]{8}|\\x[0-9A-Fa-f]{2}|\\u\{[0-9A-Fa-f]{1,6}\}|&#[0-9]{1,7};|&#[xX][0-9A-Fa-f]{1,6};")
-_BASE64 = re.compile(r"[A-Za-z0-9+/]{16,}={0,2}|[A-Za-z0-9_-]{16,}={0,2}")
+# maximal runs of each alphabet; they may overlap, and a run of both alphabets is one
+_BASE64 = (re.compile(r"[A-Za-z0-9+/]{16,}={0,2}"), re.compile(r"[A-Za-z0-9_-]{16,}={0,2}"))
 _MAGIC = re.compile("\x1f\x8b\x08|BZh[1-9]1AY|\xfd7zXZ\x00|x[\x01\x5e\x9c\xda]")
 
 
@@ -133,7 +134,8 @@ def _readable(raw: bytes) -> str | None:
 
 
 def _base64_layers(layer: Layer):
-    for m in _BASE64.finditer(layer.text):
+    runs = {m.span(): m for pattern in _BASE64 for m in pattern.finditer(layer.text)}
+    for _, m in sorted(runs.items()):
         run = m[0].rstrip("=")
         if len(run) % 4 == 1:
             run = run[:-1]

@@ -4,8 +4,10 @@ import base64
 import bz2
 import gzip
 import hashlib
+import random
 import re
 import urllib.parse
+import zlib
 
 import pytest
 
@@ -86,3 +88,16 @@ def test_redact_and_query(spark, odd_docs, no_docs):
     assert rows[1].base_sha256 == rows[2].base_sha256 == hashlib.sha256(b"").hexdigest() and rows[1].spans == ""
     assert L.secret_spans(no_docs).count() == 0
     assert L.redacted(odd_docs).columns == odd_docs.columns and L.redacted(odd_docs).filter("doc_id = 1").first().text is None
+
+
+@pytest.mark.parametrize("pack", [zlib.compress, bz2.compress, lambda b: gzip.compress(b)[:9] + b"\x03" + gzip.compress(b)[10:], lambda b: b"~~?" + b])
+def test_url_safe_layers_are_read_whole(pack):
+    rng = random.Random(4)
+    split = 0
+    for _ in range(40):
+        noise = "".join(rng.choice("ghijklmnopqrstuvwxyz ?~") for _ in range(300))
+        token = base64.urlsafe_b64encode(pack(f"{noise} {KEY}".encode())).decode()
+        split += bool(re.search("[A-Za-z0-9]{16}[A-Za-z0-9]*[-_]", token))
+        assert any(k == "assign" for k, _, _ in L.scan(f"see {token} end")[1]), token
+    assert split > 30
+    assert any(k == "assign" for k, _, _ in L.scan("run_" + base64.b64encode(KEY.encode()).decode())[1])
