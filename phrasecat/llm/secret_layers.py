@@ -121,16 +121,16 @@ def _unpacked(raw: bytes) -> str | None:
                 got = make().decompress(raw, MAX_LAYER)
             except (zlib.error, OSError, EOFError, lzma.LZMAError):
                 return None
-            return got.decode("latin-1") if _MAGIC.match(got[:8].decode("latin-1")) else _readable(got)
+            return got.decode("latin-1") if _MAGIC.match(got[:8].decode("latin-1")) else _decoded(got)[0]
     return None
 
 
-def _readable(raw: bytes) -> str | None:
+def _decoded(raw: bytes) -> tuple[str, bool]:
+    """The text of the bytes, UTF-8 or else Latin-1 (which loses none), and whether it was UTF-8."""
     try:
-        text = raw.decode("utf-8")
+        return raw.decode("utf-8"), True
     except UnicodeDecodeError:
-        return None
-    return text if text and all(c.isprintable() or c in "\t\n\r" for c in text) else None
+        return raw.decode("latin-1"), False
 
 
 def _base64_layers(layer: Layer):
@@ -145,10 +145,11 @@ def _base64_layers(layer: Layer):
             continue
         if (inner := _unpacked(raw)) is not None:
             yield layer.part(inner, [(m.start(), m.end())] * len(inner))
-        elif (text := _readable(raw)) is not None:
+        else:
+            text, wide = _decoded(raw)
             cells, at = [], 0
             for ch in text:
-                size = len(ch.encode("utf-8"))
+                size = len(ch.encode("utf-8")) if wide else 1
                 cells.append((m.start() + at * 4 // 3, min(m.end(), m.start() + -(-(at + size) * 4 // 3))))
                 at += size
             yield layer.part(text, cells)
@@ -181,9 +182,11 @@ def scan(text: str) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, in
     todo = deque([Layer(text)])
     while todo:
         for inner in unwrap(todo.popleft()):
+            if not inner.text:
+                continue
             mark = hashlib.blake2b(inner.text.encode("utf-8", "surrogatepass"), digest_size=16).digest()
             # the same decoded text elsewhere in the document is a layer of its own, so its place counts too
-            if (mark, at := inner.span(0, len(inner.text))) in seen or not inner.text:
+            if (mark, at := inner.span(0, len(inner.text))) in seen:
                 continue
             if mark in seen and at == (0, len(text)):
                 continue  # decoding came back to an outer layer

@@ -101,3 +101,12 @@ def test_url_safe_layers_are_read_whole(pack):
         assert any(k == "assign" for k, _, _ in L.scan(f"see {token} end")[1]), token
     assert split > 30
     assert any(k == "assign" for k, _, _ in L.scan("run_" + base64.b64encode(KEY.encode()).decode())[1])
+
+
+@pytest.mark.parametrize("odd", ["\u00a0", "\u200b", "\u00ad", "\ufeff", "\f", "\x1b[31m", "\0", b"\xe9", b"\xff\xfe"])
+@pytest.mark.parametrize("pack", [lambda b: b, gzip.compress, lambda b: base64.b64encode(b)])
+def test_one_odd_character_does_not_hide_a_layer(odd, pack):
+    raw = b"note:" + (odd if isinstance(odd, bytes) else odd.encode()) + KEY.encode() + b" end"
+    token = base64.b64encode(pack(raw)).decode()
+    found = [x for x in L.scan(f"a {token} z")[1] if x[0] == "assign"]
+    assert found and all(2 <= s < e <= 2 + len(token) for _, s, e in found)
