@@ -7,8 +7,9 @@ the original text it came from, so a secret inside any layer is reported as a sp
 
 Defined results: null or empty text -> no secrets, the hash of the empty string; spans are Unicode code
 points, end exclusive; ties sort by start, kind as listed, end; repeated rows give repeated results; an
-empty table gives an empty table.  A compressed layer is unpacked up to ``MAX_LAYER`` characters a
-stream (memory bound against decompression bombs); base spans never depend on it.
+empty table gives an empty table.  Compressed bytes are unpacked to their end, all members or streams,
+in windows of about ``MAX_LAYER`` bytes that share ``OVERLAP`` bytes, each a layer (memory bound).  Inside compressed
+bytes, a base64 run or compressed stream that crosses a window's edge and is longer than the overlap is read in parts.
 """
 
 from __future__ import annotations
@@ -16,6 +17,7 @@ from __future__ import annotations
 import base64
 import binascii
 import bz2
+import codecs
 import hashlib
 import lzma
 import re
@@ -29,7 +31,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 
 from phrasecat.llm.shared import from_columns, map_texts, pieces, texts_of
 
-MAX_LAYER = 1 << 24
+MAX_LAYER, OVERLAP = 1 << 24, 1 << 20
 
 # The patterns of the contract and the least lengths of what they find, kinds in order.
 KINDS = ("assign", "access", "hex")
@@ -58,18 +60,26 @@ def find(text: str) -> list[tuple[str, int, int]]:
 
 
 class Layer:
-    """A decoded text; ``span`` maps its code points back to the original text."""
+    """A decoded text; ``span`` maps its code points back to the original text (all to ``at`` if that is given)."""
 
-    def __init__(self, text: str, starts: list[int] | None = None, ends: list[int] | None = None):
-        self.text, self.starts, self.ends = text, starts, ends
+    def __init__(self, text: str, starts: list[int] | None = None, ends: list[int] | None = None, at: tuple[int, int] | None = None):
+        self.text, self.starts, self.ends, self.at = text, starts, ends, at
+
+    @property
+    def outermost(self) -> bool:
+        return self.starts is None and self.at is None
 
     def span(self, start: int, end: int) -> tuple[int, int]:
+        if self.at is not None:
+            return self.at
         if self.starts is None:
             return start, end
         return self.starts[start], max(self.ends[start:end])
 
     def part(self, text: str, cells: list[tuple[int, int]]) -> Layer:
         """A layer whose i-th character came from this layer's stretch ``cells[i]``."""
+        if self.at is not None:
+            return Layer(text, at=self.at)
         outer = [self.span(*c) for c in cells]
         return Layer(text, [s for s, _ in outer], [e for _, e in outer])
 
@@ -113,16 +123,55 @@ def _unicode(m: re.Match) -> tuple[str, list[tuple[int, int]]] | None:
     return chr(code), [(m.start(), m.end())]
 
 
-def _unpacked(raw: bytes) -> str | None:
-    """The text of compressed bytes, at most MAX_LAYER of them; None if they are not compressed text."""
-    for magic, make in ((b"\x1f\x8b", lambda: zlib.decompressobj(31)), (b"BZh", bz2.BZ2Decompressor), (b"\xfd7zXZ", lzma.LZMADecompressor), (b"x", zlib.decompressobj)):
-        if raw.startswith(magic):
-            try:
-                got = make().decompress(raw, MAX_LAYER)
-            except (zlib.error, OSError, EOFError, lzma.LZMAError):
-                return None
-            return got.decode("latin-1") if _MAGIC.match(got[:8].decode("latin-1")) else _decoded(got)[0]
-    return None
+_PACKED = ((b"\x1f\x8b", lambda: zlib.decompressobj(31)), (b"BZh", bz2.BZ2Decompressor), (b"\xfd7zXZ", lzma.LZMADecompressor), (b"x", zlib.decompressobj))
+
+
+def _members(raw: bytes, left: list[int]) -> Iterator[bytes]:
+    """Pieces of what the members or streams of ``raw`` hold, in turn; ``left``: bytes behind the last complete one.
+
+    A stream that ends early or breaks gives what comes before.
+    """
+    while (make := next((make for magic, make in _PACKED if raw.startswith(magic)), None)) is not None:
+        one, data = make(), raw
+        try:
+            while not one.eof:
+                got = one.decompress(data, MAX_LAYER)
+                data = getattr(one, "unconsumed_tail", b"")
+                if got:
+                    yield got
+                elif not data and not one.eof:
+                    return
+        except (zlib.error, OSError, EOFError, lzma.LZMAError):
+            return
+        raw = one.unused_data.lstrip(b"\0")  # members may be padded
+        left[0] = len(raw)
+
+
+def _unpacked(raw: bytes, left: list[int] | None = None) -> Iterator[str]:
+    """The text of compressed bytes in windows; none if they are not compressed."""
+    hold, fresh, inside = bytearray(), False, 0
+    for got in _members(raw, [len(raw)] if left is None else left):
+        hold += got
+        fresh = True
+        if len(hold) >= MAX_LAYER + OVERLAP:
+            yield _window(bytes(hold), inside)
+            del hold[:-OVERLAP]
+            fresh, inside = False, 1
+    if fresh:
+        yield _window(bytes(hold), inside)
+
+
+def _window(raw: bytes, inside: int) -> str:
+    """A window's text; characters cut at its edges are whole in the next window or the one before."""
+    if _MAGIC.match(raw[:8].decode("latin-1")):
+        return raw.decode("latin-1")
+    skip = 0
+    while inside and skip < 3 and skip < len(raw) and raw[skip] & 0xC0 == 0x80:
+        skip += 1
+    try:
+        return codecs.getincrementaldecoder("utf-8")().decode(raw[skip:])
+    except UnicodeDecodeError:
+        return raw.decode("latin-1")
 
 
 def _decoded(raw: bytes) -> tuple[str, bool]:
@@ -143,9 +192,10 @@ def _base64_layers(layer: Layer):
             raw = base64.b64decode(run + "=" * (-len(run) % 4), altchars=b"-_" if "-" in run or "_" in run else None)
         except (binascii.Error, ValueError):
             continue
-        if (inner := _unpacked(raw)) is not None:
-            yield layer.part(inner, [(m.start(), m.end())] * len(inner))
-        else:
+        left = [len(raw)]
+        for inner in _unpacked(raw, left):
+            yield Layer(inner, at=layer.span(m.start(), m.end()))
+        if left[0]:
             text, wide = _decoded(raw)
             cells, at = [], 0
             for ch in text:
@@ -156,10 +206,15 @@ def _base64_layers(layer: Layer):
 
 
 def _packed_layers(layer: Layer):
+    done = 0
     for m in _MAGIC.finditer(layer.text):
+        if m.start() < done:
+            continue  # inside members that are unpacked already
         raw = layer.text[m.start() :].encode("latin-1", "replace")
-        if (inner := _unpacked(raw)) is not None:
-            yield layer.part(inner, [(m.start(), len(layer.text))] * len(inner))
+        left = [len(raw)]
+        for inner in _unpacked(raw, left):
+            yield Layer(inner, at=layer.span(m.start(), len(layer.text)))
+        done = len(layer.text) - left[0]
 
 
 def unwrap(layer: Layer):
@@ -170,7 +225,7 @@ def unwrap(layer: Layer):
     if ("\\" in text or "&#" in text) and (got := _replaced(layer, _UNICODE, _unicode)):
         yield got
     yield from _base64_layers(layer)
-    if layer.starts is not None or "\x1f\x8b" in text or "\xfd7zXZ" in text or "BZh" in text:
+    if not layer.outermost or "\x1f\x8b" in text or "\xfd7zXZ" in text or "BZh" in text:
         yield from _packed_layers(layer)
 
 

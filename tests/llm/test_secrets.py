@@ -4,6 +4,7 @@ import base64
 import bz2
 import gzip
 import hashlib
+import lzma
 import random
 import re
 import urllib.parse
@@ -110,3 +111,18 @@ def test_one_odd_character_does_not_hide_a_layer(odd, pack):
     token = base64.b64encode(pack(raw)).decode()
     found = [x for x in L.scan(f"a {token} z")[1] if x[0] == "assign"]
     assert found and all(2 <= s < e <= 2 + len(token) for _, s, e in found)
+
+
+@pytest.mark.parametrize("pack", [gzip.compress, bz2.compress, lzma.compress, zlib.compress])
+@pytest.mark.parametrize("at", [0, 1, 20, 41])
+def test_all_members_and_windows_are_unpacked(pack, at, monkeypatch):
+    parts = [f"part {i} nothing here. ".encode() for i in range(42)]
+    parts[at] += KEY.encode() + b" "
+    found = lambda raw: any(k == "assign" for k, _, _ in L.scan(f"see {base64.b64encode(raw).decode()} end")[1])
+    assert found(b"".join(pack(p) for p in parts))
+    # windows far smaller than the stream, their edges inside secrets and characters of two and three bytes
+    monkeypatch.setattr(L, "MAX_LAYER", 100)
+    monkeypatch.setattr(L, "OVERLAP", 40)
+    for shift in range(0, 40, 3):
+        text = b"." * shift + ("é€" * 30).encode() + b"".join(parts) + ("€é" * 60).encode()
+        assert found(pack(text))
