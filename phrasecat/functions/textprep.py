@@ -2,12 +2,9 @@
 
 from __future__ import annotations
 
-import os
-import zipfile
 from functools import lru_cache
-from glob import glob
+from importlib import resources
 
-import pyspark
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -28,13 +25,11 @@ DOMAIN_RULES = (
 
 @lru_cache
 def stopwords(languages: tuple[str, ...] = LANGUAGES) -> tuple[str, ...]:
-    """The public stop lists shipped with Spark's own stop-word remover, cut into the words our tokens are."""
-    jar = glob(os.path.join(os.path.dirname(pyspark.__file__), "jars", "spark-mllib_*.jar"))[0]
+    """The public stop lists of Spark's own stop-word remover (``stoplists/*.txt``), cut into the words our tokens are."""
     found: set[str] = set()
-    with zipfile.ZipFile(jar) as z:
-        for name in languages:
-            for line in z.read(f"org/apache/spark/ml/feature/stopwords/{name}.txt").decode("utf-8").splitlines():
-                found.update(p for p in line.strip().lower().replace("’", "'").split("'") if p.isalpha())
+    for name in languages:
+        for line in (resources.files(__package__) / "stoplists" / f"{name}.txt").read_text("utf-8").splitlines():
+            found.update(p for p in line.strip().lower().replace("’", "'").split("'") if p.isalpha())
     return tuple(sorted(found))
 
 

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from phrasecat.baselines import ablations
 from phrasecat.operators import hac, intradoc, phraserank, simhash, wordrank
 from phrasecat.oracles import sql as S
-from phrasecat.oracles.text import coded, docs, query, r6
+from phrasecat.oracles.text import coded, docs, query, r6, seven_digits
 from phrasecat.plans import pipeline, workloads
 from phrasecat.sources import corpora
 from phrasecat.sources.io import read_table, settle
@@ -200,22 +200,22 @@ RANKED = f"{GIVEN}, {walk(3)}, {S.STATS.replace('each AS', 'each_ AS').replace('
 
 
 @query(
-    f"""WITH {RANKED} SELECT doc_id, phrase, topic, round(any_value(s_intra) * sum(s), 6) AS score
+    f"""WITH {RANKED} SELECT doc_id, phrase, topic, CAST(printf('%.6e', any_value(s_intra) * sum(s)) AS DOUBLE) AS score
 FROM (SELECT doc_id, phrase, s_intra, unnest(string_split(phrase, ' ')) AS word FROM ps) JOIN s3 USING (word) GROUP BY doc_id, phrase, topic"""
 )
 def phrase_rank_topical(spark, sf_dir):
     w = settle(wordrank.rank_implicit(*given(spark, sf_dir), iters=3), "rank")
-    return phraserank.topical(intradoc.score_in_row(docs(spark, sf_dir), metric="degree"), w).select("doc_id", "phrase", "topic", *r6("score"))
+    return phraserank.topical(intradoc.score_in_row(docs(spark, sf_dir), metric="degree"), w).select("doc_id", "phrase", "topic", seven_digits("score"))
 
 
 @query(
-    f"""WITH {RANKED} SELECT doc_id, phrase, round(any_value(s_intra) * sum(coalesce(s, 0)), 6) AS score
+    f"""WITH {RANKED} SELECT doc_id, phrase, CAST(printf('%.6e', any_value(s_intra) * sum(coalesce(s, 0))) AS DOUBLE) AS score
 FROM (SELECT doc_id, phrase, s_intra, unnest(string_split(phrase, ' ')) AS word FROM ps) JOIN dt USING (doc_id) LEFT JOIN s3 USING (topic, word) GROUP BY doc_id, phrase"""
 )
 def phrase_rank_final(spark, sf_dir):
     w = given(spark, sf_dir)
     ranked = settle(wordrank.rank_implicit(*w, iters=3), "rank")
-    return phraserank.rank(intradoc.score_in_row(docs(spark, sf_dir), metric="degree"), ranked, w[1]).select("doc_id", "phrase", *r6("score"))
+    return phraserank.rank(intradoc.score_in_row(docs(spark, sf_dir), metric="degree"), ranked, w[1]).select("doc_id", "phrase", seven_digits("score"))
 
 
 # the explicit graph over the benchmark's items, two topics by id

@@ -24,6 +24,21 @@ def test_entry_without_the_operators(tmp_path):
     assert int(n) > 100 and pipeline == "False"
 
 
+def test_registry_without_spark_jars(tmp_path):
+    import pyspark
+
+    real, fake = os.path.dirname(pyspark.__file__), tmp_path / "site" / "pyspark"
+    fake.mkdir(parents=True)
+    for name in os.listdir(real):
+        if name != "jars":
+            os.symlink(os.path.join(real, name), fake / name)
+    ask_ = "import os, pyspark; assert not os.path.exists(os.path.join(os.path.dirname(pyspark.__file__), 'jars')); " + ASK
+    env = {k: v for k, v in os.environ.items() if k != "SPARK_HOME"} | {"PYTHONPATH": str(tmp_path / "site")}
+    done = subprocess.run([sys.executable, "-B", "-c", ask_], cwd=REPO, env=env, capture_output=True, text=True, timeout=120)
+    assert not done.returncode, done.stderr[-2000:]
+    assert int(done.stdout.split()[0]) > 100
+
+
 def test_entry_of_the_repository():
     here = os.path.isdir(f"{REPO}/phrasecat/llm") and os.path.exists(f"{REPO}/corpus_pipeline.py")
     n, pipeline = ask(REPO)
