@@ -5,13 +5,17 @@ Time is cut into slots, one block of documents each.  With integer weights a_s t
 the released block with the earliest deadline runs (ties: the smaller source name).  On one processor that
 meets every window, so after any number of slots each source is less than one block from its exact share.
 
-The schedule repeats every P slots, so one period is simulated (a fold over P slots of counters, in one row whose
-size depends on sources and weight resolution, not on documents) and every document finds its slot by arithmetic.
+Weights are taken as given, only divided by their greatest common divisor: no share is rounded.  The schedule repeats
+every P slots, so one period is simulated (a fold over P slots of counters, in one row whose size depends on sources
+and weights, not on documents) and every document finds its slot by arithmetic.  A period above ``MAX_PERIOD`` slots is
+an error, never a rounding; the default weights grow as square roots, so their period does too.
 A document's number within its source comes from counts per (source, hash range) and a ranking inside each
 range, so no source is gathered in one task.  Sources end when their documents do; no row is dropped or repeated.
 
 Defined results: a null source is the source ''; the order inside a source is by md5 of doc_id, then doc_id; repeated rows
-take places of their own; null texts and extra columns pass through; an empty table gives an empty table.
+take places of their own; null texts and extra columns pass through; an empty table gives an empty table.  Weights of a
+source given twice add up; documents of a source whose weight is missing, null, zero or negative stay, outside of the
+mixture: their slot, release, deadline and position are null.  Weights are cast to whole numbers.
 """
 
 from __future__ import annotations
@@ -21,7 +25,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 BLOCK_DOCS = 8
-RESOLUTION = 64  # the largest weight; weights are integers from 1 up to it
+MAX_PERIOD = 1 << 22  # slots of one period, 4 bytes each: the schedule sent to the tasks is at most 16 MB
+CHUNK = 256  # slots simulated before they are appended to the schedule
 RANGE_ROWS = 2_000  # documents of a hash range, about
 
 
@@ -35,20 +40,25 @@ def default_weights(docs: DataFrame) -> DataFrame:
     return docs.groupBy(F.coalesce("source", F.lit("")).alias("source")).agg(F.floor(F.sqrt(F.count("*"))).cast("long").alias("weight"))
 
 
-def period(weights: DataFrame, resolution: int = RESOLUTION) -> DataFrame:
-    """(source, k, slot, a, p): the slot of each block of one period."""
-    one = weights.agg(F.array_sort(F.collect_list(F.struct("source", "weight"))).alias("s"))
-    one = one.withColumn("top", F.array_max(F.transform("s", lambda x: x["weight"])))
-    one = one.withColumn("a", F.expr(f"transform(s, x -> greatest(1L, (x.weight * {resolution}) div top))")).withColumn("p", F.expr("aggregate(a, 0L, (x, y) -> x + y)"))
+def period(weights: DataFrame) -> DataFrame:
+    """(source, a, p, slots): each source's share a of the period p, and the slots of its a blocks in one period."""
+    clean = weights.groupBy(F.coalesce("source", F.lit("")).alias("source")).agg(F.sum(F.col("weight").cast("long")).alias("weight")).filter("weight > 0")
+    one = clean.agg(F.array_sort(F.collect_list(F.struct("source", "weight"))).alias("s"))
+    euclid = "aggregate(sequence(1, 92), struct(g AS u, x.weight AS v), (z, i) -> if(z.v = 0, z, struct(z.v AS u, z.u % z.v AS v)), z -> z.u)"
+    one = one.withColumn("g", F.expr(f"aggregate(s, 0L, (g, x) -> {euclid})")).withColumn("a", F.expr("transform(s, x -> x.weight div g)"))
+    one = one.withColumn("p", F.expr("aggregate(a, 0L, (x, y) -> x + y)")).filter("p > 0")
+    one = one.withColumn("p", F.expr(f"if(p <= {MAX_PERIOD}, p, raise_error(concat('a period of ', p, ' slots is too long: give weights with a smaller sum')))"))
     ready = "if(v < element_at(a, i + 1) AND (v * p) div element_at(a, i + 1) <= t, struct(((v + 1) * p + element_at(a, i + 1) - 1) div element_at(a, i + 1) AS d, i AS i), null)"
     pick = f"array_min(filter(transform(x.done, (v, i) -> {ready}), y -> y IS NOT NULL)).i"
     step = f"element_at(transform(array({pick}), c -> struct(transform(x.done, (v, i) -> if(i = c, v + 1, v)) AS done, array_append(x.slots, c) AS slots)), 1)"
-    one = one.filter("p > 0").withColumn(
-        "slots", F.expr(f"aggregate(sequence(0L, p - 1), struct(transform(a, x -> 0L) AS done, cast(array() AS array<int>) AS slots), (x, t) -> {step}).slots")
+    none = "cast(array() AS array<int>)"
+    chunk = f"aggregate(sequence(o * {CHUNK}L, least(o * {CHUNK}L + {CHUNK - 1}, p - 1)), struct(w.done AS done, {none} AS slots), (x, t) -> {step})"
+    joined = f"element_at(transform(array({chunk}), n -> struct(n.done AS done, concat(w.slots, n.slots) AS slots)), 1)"
+    one = one.withColumn("order", F.expr(f"aggregate(sequence(0L, (p - 1) div {CHUNK}), struct(transform(a, x -> 0L) AS done, {none} AS slots), (w, o) -> {joined}).slots"))
+    slots = one.select("p", "a", "s", F.posexplode("order").alias("slot", "i")).groupBy("i").agg(
+        F.first("p").alias("p"), F.first(F.expr("element_at(a, i + 1)")).alias("a"), F.first(F.expr("element_at(s, i + 1).source")).alias("source"), F.array_sort(F.collect_list("slot")).alias("slots")
     )
-    flat = one.select("p", "a", "s", F.posexplode("slots").alias("slot", "i"))
-    flat = flat.select(F.expr("element_at(s, i + 1).source").alias("source"), F.col("slot").cast("long").alias("slot"), F.expr("element_at(a, i + 1)").alias("a"), "p")
-    return flat.withColumn("k", (F.row_number().over(Window.partitionBy("source").orderBy("slot")) - 1).cast("long"))
+    return slots.select("source", "a", "p", "slots")
 
 
 def numbered(docs: DataFrame) -> DataFrame:
@@ -71,19 +81,17 @@ def numbered(docs: DataFrame) -> DataFrame:
 MADE = ("mix_slot", "mix_release", "mix_deadline", "mix_position")
 
 
-def mixed(docs: DataFrame, weights: DataFrame | None = None, block_docs: int = BLOCK_DOCS, resolution: int = RESOLUTION) -> DataFrame:
+def mixed(docs: DataFrame, weights: DataFrame | None = None, block_docs: int = BLOCK_DOCS) -> DataFrame:
     """All columns of ``docs`` with mix_slot, mix_release, mix_deadline and mix_position (columns of these names are replaced).
 
-    Order by the last to read the mixture.
+    ``weights``: (source, weight).  Order by the position to read the mixture.
     """
     docs = docs.drop(*MADE)
-    plan = period(default_weights(docs) if weights is None else weights, resolution)
+    plan = period(default_weights(docs) if weights is None else weights).withColumnRenamed("source", "mix_source")
     at = numbered(docs).withColumn("mix_block", F.expr(f"mix_number div {block_docs}"))
-    # each document carries its source's weight; the slot inside the period comes by an equal key
-    shares = plan.groupBy("source").agg(F.max("a").alias("a"), F.max("p").alias("p")).withColumnRenamed("source", "mix_source")
-    at = at.join(shares, "mix_source").withColumn("k", F.expr("mix_block % a"))
-    at = at.join(plan.select(F.col("source").alias("mix_source"), "k", "slot"), ["mix_source", "k"])
-    slot = F.expr("(mix_block div a) * p + slot")
+    # one row a source, MAX_PERIOD slots in all: sent to every task, so a hot source meets nothing in one place
+    at = at.join(F.broadcast(plan), "mix_source", "left")
+    slot = F.expr("(mix_block div a) * p + element_at(slots, cast(mix_block % a AS int) + 1)")
     return at.select(
         "row.*",
         slot.alias("mix_slot"),
@@ -93,10 +101,10 @@ def mixed(docs: DataFrame, weights: DataFrame | None = None, block_docs: int = B
     )
 
 
-def oracle(block_docs: int = BLOCK_DOCS, resolution: int = RESOLUTION) -> str:
+def oracle(block_docs: int = BLOCK_DOCS) -> str:
     return f"""
 WITH RECURSIVE n AS (SELECT coalesce(source, '') AS source, CAST(floor(sqrt(count(*))) AS BIGINT) AS w FROM documents GROUP BY 1),
-a AS (SELECT source, greatest(1, (w * {resolution}) // max(w) OVER ()) AS a FROM n),
+a AS (SELECT source, w AS a FROM n),
 l AS (SELECT list(source ORDER BY source) AS s, list(a ORDER BY source) AS a, CAST(sum(a) AS BIGINT) AS p FROM a),
 sim AS (SELECT CAST(0 AS BIGINT) AS t, list_transform(a, lambda x: CAST(0 AS BIGINT)) AS done, CAST(NULL AS BIGINT) AS pick FROM l
         UNION ALL

@@ -66,16 +66,42 @@ def earliest_deadline_first(shares, slots):
     return out
 
 
+def slots_of(plan):
+    """The sources of a period's slots in order, and the shares."""
+    rows = plan.collect()
+    at = {t: r.source for r in rows for t in r.slots}
+    return [at[t] for t in range(len(at))], {r.source: r.a for r in rows}
+
+
 def test_period_is_the_simulated_schedule_with_lag_below_one(spark):
-    weights = spark.createDataFrame([("a", 64), ("b", 64), ("c", 10), ("d", 1), ("e", 37)], "source string, weight long")
-    rows = P.period(weights, 64).orderBy("slot").collect()
-    shares = {r.source: r.a for r in rows}
-    assert shares == {"a": 64, "b": 64, "c": 10, "d": 1, "e": 37}
-    assert [r.source for r in rows] == earliest_deadline_first(shares, sum(shares.values()))
-    done, p = Counter(), sum(shares.values())
-    for t, r in enumerate(rows, 1):
-        done[r.source] += 1
-        assert all(abs(t * a / p - done[s]) < 1 for s, a in shares.items())
+    given = {"a": 64, "b": 64, "c": 10, "d": 1, "e": 37}, {"a": 3000, "b": 3}, {"hot": 1732, "s": 10, "t": 31, "u": 7, "v": 211}, {"only": 12}, {"a": 6, "b": 10, "c": 14}
+    for weights in given:
+        order, shares = slots_of(P.period(spark.createDataFrame(list(weights.items()), "source string, weight long")))
+        p = sum(shares.values())
+        assert len(order) == p and all(shares[s] * sum(weights.values()) == w * p for s, w in weights.items())  # exact shares
+        assert order == earliest_deadline_first(shares, p)
+        done, total = Counter(), sum(weights.values())
+        for t, s in enumerate(order, 1):
+            done[s] += 1
+            assert all(abs(t * w / total - done[x]) < 1 for x, w in weights.items())
+
+
+def test_too_long_a_period_is_an_error(spark):
+    import pytest
+
+    with pytest.raises(Exception, match="too long"):
+        P.period(spark.createDataFrame([("a", 1), ("b", P.MAX_PERIOD)], "source string, weight long")).collect()
+
+
+def test_no_document_is_lost_whatever_the_weights(spark):
+    docs = spark.createDataFrame([(i, "abcde"[i % 5] if i % 6 else None) for i in range(60)], "doc_id long, source string")
+    weights = spark.createDataFrame([("a", 2), ("a", 1), ("b", 0), ("c", -4), ("d", None), (None, 3)], "source string, weight long")
+    rows = P.mixed(docs, weights).collect()
+    assert sorted(r.doc_id for r in rows) == list(range(60))
+    placed = [r for r in rows if r.mix_position is not None]
+    assert {r.source for r in placed} == {"a", None} and all((r.mix_slot is None) == (r.source not in ("a", None)) for r in rows)
+    assert len({r.mix_position for r in placed}) == len(placed)
+    assert all(r.mix_position is None for r in P.mixed(docs, weights.filter("false")).collect())
 
 
 def test_every_block_runs_in_its_window(spark):
