@@ -48,13 +48,15 @@ def period(weights: DataFrame) -> DataFrame:
     one = one.withColumn("g", F.expr(f"aggregate(s, 0L, (g, x) -> {euclid})")).withColumn("a", F.expr("transform(s, x -> x.weight div g)"))
     one = one.withColumn("p", F.expr("aggregate(a, 0L, (x, y) -> x + y)")).filter("p > 0")
     one = one.withColumn("p", F.expr(f"if(p <= {MAX_PERIOD}, p, raise_error(concat('a period of ', p, ' slots is too long: give weights with a smaller sum')))"))
-    ready = "if(v < element_at(a, i + 1) AND (v * p) div element_at(a, i + 1) <= t, struct(((v + 1) * p + element_at(a, i + 1) - 1) div element_at(a, i + 1) AS d, i AS i), null)"
+    # q, c and n are lambda variables, so that what they hold is evaluated once and not wherever it is used
+    ready = "if(v < element_at(q.a, i + 1) AND (v * q.p) div element_at(q.a, i + 1) <= t, struct(((v + 1) * q.p + element_at(q.a, i + 1) - 1) div element_at(q.a, i + 1) AS d, i AS i), null)"
     pick = f"array_min(filter(transform(x.done, (v, i) -> {ready}), y -> y IS NOT NULL)).i"
     step = f"element_at(transform(array({pick}), c -> struct(transform(x.done, (v, i) -> if(i = c, v + 1, v)) AS done, array_append(x.slots, c) AS slots)), 1)"
     none = "cast(array() AS array<int>)"
-    chunk = f"aggregate(sequence(o * {CHUNK}L, least(o * {CHUNK}L + {CHUNK - 1}, p - 1)), struct(w.done AS done, {none} AS slots), (x, t) -> {step})"
+    chunk = f"aggregate(sequence(o * {CHUNK}L, least(o * {CHUNK}L + {CHUNK - 1}, q.p - 1)), struct(w.done AS done, {none} AS slots), (x, t) -> {step})"
     joined = f"element_at(transform(array({chunk}), n -> struct(n.done AS done, concat(w.slots, n.slots) AS slots)), 1)"
-    one = one.withColumn("order", F.expr(f"aggregate(sequence(0L, (p - 1) div {CHUNK}), struct(transform(a, x -> 0L) AS done, {none} AS slots), (w, o) -> {joined}).slots"))
+    order = f"aggregate(sequence(0L, (q.p - 1) div {CHUNK}), struct(transform(q.a, x -> 0L) AS done, {none} AS slots), (w, o) -> {joined}).slots"
+    one = one.withColumn("order", F.expr(f"element_at(transform(array(struct(a AS a, p AS p)), q -> {order}), 1)"))
     slots = one.select("p", "a", "s", F.posexplode("order").alias("slot", "i")).groupBy("i").agg(
         F.first("p").alias("p"), F.first(F.expr("element_at(a, i + 1)")).alias("a"), F.first(F.expr("element_at(s, i + 1).source")).alias("source"), F.array_sort(F.collect_list("slot")).alias("slots")
     )
