@@ -2,8 +2,8 @@
 
 A text is scanned, then unwrapped: percent escapes, Unicode escapes, base64 runs and compressed bytes
 each give a layer, which is scanned and unwrapped in turn until no new layer appears.  A layer seen
-before (by digest) is not entered again, so cycles end.  Every character of a layer knows the stretch of
-the original text it came from, so a secret inside any layer is reported as a span of the whole text.
+before (by digest) is not entered again, so cycles end.  A layer knows by runs of characters which stretch of
+the text above they came from, so a secret inside any layer is reported as a span of the whole text.
 
 Defined results: null or empty text -> no secrets, the hash of the empty string; spans are Unicode code
 points, end exclusive; ties sort by start, kind as listed, end; repeated rows give repeated results; an
@@ -22,6 +22,8 @@ import hashlib
 import lzma
 import re
 import zlib
+from array import array
+from bisect import bisect_right
 from collections import deque
 from collections.abc import Iterator
 
@@ -59,98 +61,156 @@ def find(text: str) -> list[tuple[str, int, int]]:
     return [(KINDS[k], s, e) for s, k, e in sorted((s, k, e) for k, s, e in found)]
 
 
+class Runs:
+    """Where the characters of a decoded text come from, as runs of one rule each.
+
+    Character i of a run starts at base + (off * num) // den of the text above, where off = first + i * unit, and ends
+    at base + ceil((off + unit) * num / den).  Plain text is one run (unit, num, den = 1); six columns of 8 bytes a run.
+    """
+
+    def __init__(self):
+        self.at, self.base, self.first, self.unit, self.num, self.den = (array("q") for _ in range(6))
+        self.size = 0
+
+    def add(self, count: int, base: int, unit: int = 1, num: int = 1, den: int = 1, first: int = 0) -> None:
+        if not count:
+            return
+        if self.at and self.unit[-1] == unit and self.num[-1] == num and self.den[-1] == den:
+            done = (self.size - self.at[-1]) * unit
+            if (self.base[-1] == base and self.first[-1] + done == first) or (den == 1 and self.base[-1] + (self.first[-1] + done) * num == base + first * num):
+                self.size += count
+                return
+        for column, value in zip((self.at, self.base, self.first, self.unit, self.num, self.den), (self.size, base, first, unit, num, den), strict=True):
+            column.append(value)
+        self.size += count
+
+    def cell(self, i: int) -> tuple[int, int]:
+        r = bisect_right(self.at, i) - 1
+        off = self.first[r] + (i - self.at[r]) * self.unit[r]
+        return self.base[r] + off * self.num[r] // self.den[r], self.base[r] - (-(off + self.unit[r]) * self.num[r] // self.den[r])
+
+
 class Layer:
-    """A decoded text; ``span`` maps its code points back to the original text (all to ``at`` if that is given)."""
+    """A decoded text; ``span`` maps its code points back to the original text (all to ``at`` if that is given).
+
+    Maps run forward, so a stretch goes from where its first character starts to where its last one ends, level by level.
+    """
 
-    def __init__(self, text: str, starts: list[int] | None = None, ends: list[int] | None = None, at: tuple[int, int] | None = None):
-        self.text, self.starts, self.ends, self.at = text, starts, ends, at
+    def __init__(self, text: str, maps: tuple[Runs, ...] = (), at: tuple[int, int] | None = None):
+        self.text, self.maps, self.at = text, maps, at
 
     @property
     def outermost(self) -> bool:
-        return self.starts is None and self.at is None
+        return not self.maps and self.at is None
 
     def span(self, start: int, end: int) -> tuple[int, int]:
         if self.at is not None:
             return self.at
-        if self.starts is None:
-            return start, end
-        return self.starts[start], max(self.ends[start:end])
+        for runs in self.maps:
+            start, end = runs.cell(start)[0], runs.cell(end - 1)[1]
+        return start, end
 
-    def part(self, text: str, cells: list[tuple[int, int]]) -> Layer:
-        """A layer whose i-th character came from this layer's stretch ``cells[i]``."""
-        if self.at is not None:
-            return Layer(text, at=self.at)
-        outer = [self.span(*c) for c in cells]
-        return Layer(text, [s for s, _ in outer], [e for _, e in outer])
+    def part(self, text: str, runs: Runs) -> Layer:
+        """A layer whose characters came from this layer's stretches ``runs``."""
+        return Layer(text, at=self.at) if self.at is not None else Layer(text, (runs, *self.maps))
 
 
 def _replaced(layer: Layer, pattern: re.Pattern, decode) -> Layer | None:
-    """The layer with every match decoded; ``decode(match)`` gives (characters, their stretches) or None."""
-    out, cells, at, changed = [], [], 0, False
+    """The layer with every match decoded; ``decode(match, runs)`` adds the runs of the characters it gives, or gives None."""
+    out, runs, at = [], Runs(), 0
     for m in pattern.finditer(layer.text):
-        if (got := decode(m)) is None:
-            continue
+        before = len(out)
         out.append(layer.text[at : m.start()])
-        cells += [(i, i + 1) for i in range(at, m.start())]
-        out.append(got[0])
-        cells += got[1]
-        at, changed = m.end(), True
-    if not changed:
+        if (got := decode(m, runs, m.start() - at)) is None:
+            del out[before:]
+            continue
+        out.append(got)
+        at = m.end()
+    if not out:
         return None
     out.append(layer.text[at:])
-    cells += [(i, i + 1) for i in range(at, len(layer.text))]
-    return layer.part("".join(out), cells)
+    runs.add(len(layer.text) - at, at)
+    return layer.part("".join(out), runs)
 
 
-def _percent(m: re.Match) -> tuple[str, list[tuple[int, int]]]:
+def _percent(m: re.Match, runs: Runs, plain: int) -> str:
+    runs.add(plain, m.start() - plain)
     raw = bytes.fromhex(m[0].replace("%", ""))
-    try:
-        text = raw.decode("utf-8")
-    except UnicodeDecodeError:
-        text = raw.decode("latin-1")
-        return text, [(m.start() + 3 * i, m.start() + 3 * i + 3) for i in range(len(raw))]
-    cells, at = [], m.start()
+    text, wide = _decoded(raw)
+    if not wide or len(text) == len(raw):
+        runs.add(len(text), m.start(), num=3)
+        return text
+    at = m.start()
     for ch in text:
-        cells.append((at, at := at + 3 * len(ch.encode("utf-8"))))
-    return text, cells
+        size = 3 * len(ch.encode("utf-8"))
+        runs.add(1, at, num=size)
+        at += size
+    return text
 
 
-def _unicode(m: re.Match) -> tuple[str, list[tuple[int, int]]] | None:
+def _unicode(m: re.Match, runs: Runs, plain: int) -> str | None:
     s = m[0]
     code = int(s[2:-1]) if s[0] == "&" and s[2] not in "xX" else int(re.sub(r"[^0-9A-Fa-f]", "", s[3:] if s[0] == "&" else s[2:]), 16)
     if code > 0x10FFFF or 0xD800 <= code < 0xE000:
         return None
-    return chr(code), [(m.start(), m.end())]
+    runs.add(plain, m.start() - plain)
+    runs.add(1, m.start(), num=len(s))
+    return chr(code)
 
 
 _PACKED = ((b"\x1f\x8b", lambda: zlib.decompressobj(31)), (b"BZh", bz2.BZ2Decompressor), (b"\xfd7zXZ", lzma.LZMADecompressor), (b"x", zlib.decompressobj))
 
 
-def _members(raw: bytes, left: list[int]) -> Iterator[bytes]:
-    """Pieces of what the members or streams of ``raw`` hold, in turn; ``left``: bytes behind the last complete one.
+class Bytes:
+    """The bytes of a text from ``at`` on, one a character (latin-1), handed out in growing pieces; or plain bytes."""
+
+    def __init__(self, source: str | bytes, at: int = 0):
+        self.source, self.at, self.step = source, at, 1 << 10
+
+    def head(self, n: int = 8) -> bytes:
+        got = self.source[self.at : self.at + n]
+        return got if isinstance(got, bytes) else got.encode("latin-1", "replace")
+
+    def next(self) -> bytes:
+        got = self.head(self.step)
+        self.at += len(got)
+        self.step = min(self.step * 4, 1 << 20)
+        return got
+
+
+def _members(source: Bytes) -> Iterator[bytes]:
+    """Pieces of what the members or streams of the source hold, in turn; the source is left behind the last complete one.
 
     A stream that ends early or breaks gives what comes before.
     """
-    while (make := next((make for magic, make in _PACKED if raw.startswith(magic)), None)) is not None:
-        one, data = make(), raw
+    while (make := next((make for magic, make in _PACKED if source.head().startswith(magic)), None)) is not None:
+        one, began, data = make(), source.at, b""
         try:
             while not one.eof:
+                if not data and getattr(one, "needs_input", True):
+                    data = source.next()
+                    if not data:
+                        if hasattr(one, "flush") and (got := one.flush()):
+                            yield got
+                        break
                 got = one.decompress(data, MAX_LAYER)
                 data = getattr(one, "unconsumed_tail", b"")
                 if got:
                     yield got
-                elif not data and not one.eof:
-                    return
         except (zlib.error, OSError, EOFError, lzma.LZMAError):
+            pass
+        if not one.eof:
+            source.at = began
             return
-        raw = one.unused_data.lstrip(b"\0")  # members may be padded
-        left[0] = len(raw)
+        source.at -= len(one.unused_data)
+        while source.head(1) == b"\0":  # members may be padded
+            source.at += 1
 
 
-def _unpacked(raw: bytes, left: list[int] | None = None) -> Iterator[str]:
+def _unpacked(source: Bytes) -> Iterator[str]:
     """The text of compressed bytes in windows; none if they are not compressed."""
     hold, fresh, inside = bytearray(), False, 0
-    for got in _members(raw, [len(raw)] if left is None else left):
+    for got in _members(source):
         hold += got
         fresh = True
         if len(hold) >= MAX_LAYER + OVERLAP:
@@ -192,16 +252,20 @@ def _base64_layers(layer: Layer):
             raw = base64.b64decode(run + "=" * (-len(run) % 4), altchars=b"-_" if "-" in run or "_" in run else None)
         except (binascii.Error, ValueError):
             continue
-        left = [len(raw)]
-        for inner in _unpacked(raw, left):
+        source = Bytes(raw)
+        for inner in _unpacked(source):
             yield Layer(inner, at=layer.span(m.start(), m.end()))
-        if left[0]:
+        if source.at < len(raw):
             text, wide = _decoded(raw)
-            cells, at = [], 0
-            for ch in text:
-                size = len(ch.encode("utf-8")) if wide else 1
-                cells.append((m.start() + at * 4 // 3, min(m.end(), m.start() + -(-(at + size) * 4 // 3))))
-                at += size
+            cells = Runs()
+            if not wide or len(text) == len(raw):
+                cells.add(len(text), m.start(), num=4, den=3)
+            else:
+                at = 0
+                for ch in text:
+                    size = len(ch.encode("utf-8"))
+                    cells.add(1, m.start(), size, 4, 3, at)
+                    at += size
             yield layer.part(text, cells)
 
 
@@ -210,11 +274,10 @@ def _packed_layers(layer: Layer):
     for m in _MAGIC.finditer(layer.text):
         if m.start() < done:
             continue  # inside members that are unpacked already
-        raw = layer.text[m.start() :].encode("latin-1", "replace")
-        left = [len(raw)]
-        for inner in _unpacked(raw, left):
+        source = Bytes(layer.text, m.start())
+        for inner in _unpacked(source):
             yield Layer(inner, at=layer.span(m.start(), len(layer.text)))
-        done = len(layer.text) - left[0]
+        done = source.at
 
 
 def unwrap(layer: Layer):
@@ -225,8 +288,7 @@ def unwrap(layer: Layer):
     if ("\\" in text or "&#" in text) and (got := _replaced(layer, _UNICODE, _unicode)):
         yield got
     yield from _base64_layers(layer)
-    if not layer.outermost or "\x1f\x8b" in text or "\xfd7zXZ" in text or "BZh" in text:
-        yield from _packed_layers(layer)
+    yield from _packed_layers(layer)
 
 
 def scan(text: str) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:

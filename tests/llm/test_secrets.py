@@ -126,3 +126,60 @@ def test_all_members_and_windows_are_unpacked(pack, at, monkeypatch):
     for shift in range(0, 40, 3):
         text = b"." * shift + ("é€" * 30).encode() + b"".join(parts) + ("€é" * 60).encode()
         assert found(pack(text))
+
+
+def spelt(rng, text):
+    """The text with every character plain, percent-encoded, or escaped, and each character's stretch in the result."""
+    out, cells, at = [], [], 0
+    for ch in text:
+        way = rng.randrange(4)
+        piece = ch if way == 0 else urllib.parse.quote(ch, safe="") if way == 1 and not ch.isalnum() else f"\\u{ord(ch):04x}" if way == 2 else f"&#{ord(ch)};"
+        out.append(piece)
+        cells.append((at, at + len(piece)))
+        at += len(piece)
+    return "".join(out), cells
+
+
+@pytest.mark.parametrize("seed", range(25))
+def test_spans_of_layers_against_character_by_character_maps(seed):
+    rng = random.Random(seed)
+    pad = lambda: "".join(rng.choice("ab xyz.é€😀ß ") for _ in range(rng.randrange(30)))
+    left, right = pad() + " ", " " + pad()
+    token, cells = spelt(rng, KEY)
+    first, last = cells[0][0], cells[-1][1]
+    text = left + token + right
+    assert ("assign", len(left) + first, len(left) + last) in L.scan(text)[1] or token == KEY
+    # the same below base64: a character's stretch is that of the bytes it stands in
+    raw = text.encode()
+    begin, end = len(left.encode()) + len(token[:first].encode()), len(left.encode()) + len(token[:last].encode())
+    outer = "## " + base64.b64encode(raw).decode() + " ##"
+    spans = [x for x in L.scan(outer)[1] if x[0] == "assign"]
+    assert ("assign", 3 + begin * 4 // 3, 3 + -(-end * 4 // 3)) in spans
+
+
+def test_streams_that_stand_in_the_text_itself():
+    for pack in (gzip.compress, zlib.compress, bz2.compress, lzma.compress):
+        text = "x^2 and x^3: " + pack(KEY.encode()).decode("latin-1") + " end"
+        assert any(k == "assign" and s == 13 for k, s, _ in L.scan(text)[1]), pack
+    assert L.scan("x^2 + x\x9c " * 20_000)[1] == []
+
+
+def test_a_secret_behind_twenty_megabytes_of_a_layer():
+    token = base64.b64encode(gzip.compress(b"." * 20_000_000 + b" " + KEY.encode())).decode()
+    assert any(k == "assign" for k, _, _ in L.scan(f"see {token} end")[1])
+
+
+def test_a_long_text_with_escapes_stays_small():
+    import subprocess
+    import sys
+
+    code = """
+import resource, sys
+from phrasecat.llm import secret_layers as L
+text = ("plain words go on and on %41 é\\\\u0041 " * 600_000)[:20_000_000] + "p%61ssword=hunter2secret"
+assert L.scan(text)[1] == [("assign", 20_000_000, 20_000_024)]
+print(resource.getrusage(resource.RUSAGE_SELF).ru_maxrss // 1024)
+"""
+    done = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, timeout=300)
+    assert done.returncode == 0, done.stderr[-500:]
+    assert int(done.stdout) < 1000
