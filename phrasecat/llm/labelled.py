@@ -30,6 +30,26 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, allowed: Column, most
     return docs.select("doc_id", "text").filter("text IS NOT NULL").join(F.broadcast(chosen), "doc_id")
 
 
+def texts_for_fitting(docs: DataFrame, labels: DataFrame, label: str, allowed: Column, most: dict[int, int], total: dict[int, int]):
+    """(texts, y) for a fit in the driver: whole texts of any length, in the order of an id hash, at most ``most[y]`` of a class and
+    until ``total[y]`` bytes of it are reached (the text that reaches it is still whole)."""
+    import numpy as np
+
+    rows = sample(docs, labels, label, allowed, most)
+    sizes = rows.groupBy("doc_id", "y").agg(F.sum(F.octet_length("text")).alias("size")).withColumn("h", F.xxhash64("doc_id"))
+    found = sizes.toArrow().sort_by([("h", "ascending"), ("doc_id", "ascending")]).to_pylist()
+    held, ids = dict.fromkeys(total, 0), []
+    for r in found:
+        if held[r["y"]] < total[r["y"]]:
+            held[r["y"]] += r["size"]
+            ids.append((r["doc_id"], int(r["y"])))
+    if not ids:
+        return [], np.zeros(0, int)
+    chosen = docs.sparkSession.createDataFrame(ids, f"doc_id {dict(docs.dtypes)['doc_id']}, y int")
+    got = docs.select("doc_id", "text").filter("text IS NOT NULL").join(F.broadcast(chosen), "doc_id").toArrow().sort_by("doc_id")
+    return [t.encode("utf-8", "surrogatepass") for t in got["text"].to_pylist()], got["y"].to_numpy().astype(int)
+
+
 def held_out_measures(score, y, at: float = 0.3) -> dict[str, float]:
     """Accuracy, precision, recall at the threshold and the area under the ROC curve (ties count half)."""
     import numpy as np

@@ -19,13 +19,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from phrasecat.llm.labelled import remainder, sample
-from phrasecat.llm.shared import Sent, arrow_schema, from_columns, map_texts, pieces, texts_of
+from phrasecat.llm.labelled import remainder, texts_for_fitting
+from phrasecat.llm.shared import Sent, arrow_schema, from_columns, pieces, texts_of
 
 FOLDS, HELD_OUT = 5, 0
-#: Bounds of the fitting sample: documents per class, and chunks taken (evenly over the text) from each.
+#: Bounds of the fitting sample: documents per class, and bytes of their whole texts per class; no text is left out for its length.
 TRAIN_ROWS = {0: 1200, 1: 2400}
-TRAIN_CHUNKS = 6
+TRAIN_TOTAL = {0: 6 << 20, 1: 12 << 20}
 
 CHUNK, OVERLAP = 256, 64
 WIDTH, STRIDE, DIM, FILTERS, HIDDEN = 8, 2, 4, 16, 12
@@ -73,8 +73,17 @@ class Net:
         v = self.embed[chunks].reshape(len(chunks), CHUNK * DIM)
         return np.lib.stride_tricks.sliding_window_view(v, WIDTH * DIM, axis=1)[:, :: STRIDE * DIM]
 
+    def strongest(self, chunks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(chunks, FILTERS) twice: every filter's strongest response in each chunk, and its place; a few chunks at a time."""
+        out, place = np.empty((len(chunks), FILTERS), np.float32), np.empty((len(chunks), FILTERS), np.int16)
+        for a in range(0, len(chunks), 64):
+            part = self.windows(chunks[a : a + 64])
+            raw = (np.ascontiguousarray(part).reshape(-1, WIDTH * DIM) @ self.filters).reshape(len(part), PLACES, FILTERS)
+            place[a : a + 64] = raw.argmax(1)
+            out[a : a + 64] = np.take_along_axis(raw, place[a : a + 64, None].astype(np.int64), 1)[:, 0]
+        return np.tanh(out + self.shift), place
+
     def responses(self, chunks: np.ndarray) -> np.ndarray:
-        """(chunks, FILTERS): every filter's strongest response in each chunk."""
         out = np.empty((len(chunks), FILTERS), np.float32)
         for a in range(0, len(chunks), 64):
             part = self.windows(chunks[a : a + 64])
@@ -123,10 +132,8 @@ def fit(chunks: np.ndarray, counts: np.ndarray, y: np.ndarray, *, steps: int = 6
 def gradients(net: Net, chunks: np.ndarray, counts: np.ndarray, y: np.ndarray) -> list[np.ndarray]:
     """Gradients of the mean log loss: through the maxima only the winning window of a filter learns."""
     n, f = len(chunks), FILTERS
-    win = np.ascontiguousarray(net.windows(chunks)).reshape(n, PLACES, WIDTH * DIM)
-    raw = (win.reshape(-1, WIDTH * DIM) @ net.filters).reshape(n, PLACES, f)
-    best = raw.argmax(1)
-    r = np.tanh(np.take_along_axis(raw, best[:, None], 1)[:, 0] + net.shift).astype(np.float32)  # as pooled: winners are found by equality
+    r, best = net.strongest(chunks)
+    r = r.astype(np.float32)  # as pooled: winners are found by equality
     pooled = combine(r, counts)
     p, hidden = net.head(pooled)
     d = ((p - y) / len(y)).astype(np.float32)
@@ -138,33 +145,19 @@ def gradients(net: Net, chunks: np.ndarray, counts: np.ndarray, y: np.ndarray) -
     top, mean, low = dp[:, :f][owner], (dp[:, f : 2 * f] / counts[:, None])[owner], dp[:, 2 * f :][owner]
     dr = top * (r == pooled[owner, :f]) + mean + low * (r == pooled[owner, 2 * f :])
     dr = (dr * (1 - r**2)).astype(np.float32)
-    winners = np.take_along_axis(win, best[:, :, None], 1)  # n x filters x window
-    g_filters = np.einsum("nfw,nf->wf", winners, dr, optimize=True)
-    dwin = dr[:, :, None] * net.filters.T[None]  # n x filters x window
-    places = best[:, :, None] * STRIDE + np.arange(WIDTH)[None, None]
+    places = best[:, :, None].astype(np.int64) * STRIDE + np.arange(WIDTH)[None, None]
     byte = chunks[np.arange(n)[:, None, None], places]
-    dwin = dwin.reshape(n, f, WIDTH, DIM)
+    winners = net.embed[byte].reshape(n, f, WIDTH * DIM)
+    g_filters = np.einsum("nfw,nf->wf", winners, dr, optimize=True)
+    dwin = (dr[:, :, None] * net.filters.T[None]).reshape(n, f, WIDTH, DIM)
     g_embed = np.stack([np.bincount(byte.ravel(), dwin[..., k].ravel(), 256) for k in range(DIM)], 1)
     return [g_embed.astype(np.float32), g_filters, dr.sum(0), g_inner, g_inner_shift, g_outer, g_outer_shift]
 
 
-def training_chunks(text: str) -> tuple:
-    """At most TRAIN_CHUNKS of a text's chunks, spread evenly over it, as one byte string."""
-    raw = text.encode("utf-8", "surrogatepass")
-    starts = chunk_starts(len(raw))
-    if len(starts) > TRAIN_CHUNKS:
-        starts = [starts[round(i * (len(starts) - 1) / (TRAIN_CHUNKS - 1))] for i in range(TRAIN_CHUNKS)]
-    return (b"".join(raw[s : s + CHUNK].ljust(CHUNK, b"\0") for s in starts),)
-
-
 def fitted(docs: DataFrame, labels: DataFrame) -> Net | None:
-    """Fit on the bounded sample of the learning folds, in the driver (TRAIN_ROWS texts, TRAIN_CHUNKS chunks each)."""
-    rows = sample(docs, labels, "quality", remainder(F.col("doc_id"), FOLDS) != HELD_OUT, TRAIN_ROWS)
-    tagged = rows.select(F.struct("doc_id", "y").alias("tag"), "text")
-    got = map_texts(tagged, training_chunks, "chunks binary", id_col="tag").select("tag.doc_id", "tag.y", "chunks").toArrow().sort_by("doc_id")
-    parts = got["chunks"].to_pylist()
-    counts = np.array([len(p) // CHUNK for p in parts], np.int64)
-    return fit(np.frombuffer(b"".join(parts), np.uint8).reshape(-1, CHUNK), counts, got["y"].to_numpy().astype(np.float32))
+    """Fit on whole texts of the bounded sample of the learning folds, in the driver."""
+    texts, y = texts_for_fitting(docs, labels, "quality", remainder(F.col("doc_id"), FOLDS) != HELD_OUT, TRAIN_ROWS, TRAIN_TOTAL)
+    return fit(*chunks_of(texts), y.astype(np.float32))
 
 
 def score_texts(net: Net | None, texts: list[bytes]) -> np.ndarray:

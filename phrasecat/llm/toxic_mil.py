@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from phrasecat.llm.labelled import remainder, sample
+from phrasecat.llm.labelled import remainder, texts_for_fitting
 from phrasecat.llm.shared import Sent, arrow_schema, from_columns, pieces, texts_of
 from phrasecat.llm.textbytes import grouped, mix, run_hashes
 
@@ -123,24 +123,8 @@ def fit(texts: list[bytes], y: np.ndarray, *, rounds: int = 140, rate: float = 2
 
 
 def fitted(docs: DataFrame, labels: DataFrame) -> Model:
-    """Fit on the bounded sample of the learning folds, in the driver.
-
-    In the order of the id hash, texts of any length are taken until TRAIN_TOTAL bytes of the class are reached (the
-    text that reaches it is still whole).
-    """
-    rows = sample(docs, labels, "toxic", remainder(F.col("doc_id"), FOLDS) != HELD_OUT, TRAIN_ROWS)
-    sizes = rows.groupBy("doc_id", "y").agg(F.sum(F.octet_length("text")).alias("size")).withColumn("h", F.xxhash64("doc_id"))
-    found = sizes.toArrow().sort_by([("h", "ascending"), ("doc_id", "ascending")]).to_pylist()
-    held, ids = dict.fromkeys(TRAIN_TOTAL, 0), []
-    for r in found:
-        if held[r["y"]] < TRAIN_TOTAL[r["y"]]:
-            held[r["y"]] += r["size"]
-            ids.append((r["doc_id"], int(r["y"])))
-    if not ids:
-        return fit([], np.zeros(0, int))
-    chosen = docs.sparkSession.createDataFrame(ids, f"doc_id {dict(docs.dtypes)['doc_id']}, y int")
-    got = docs.select("doc_id", "text").filter("text IS NOT NULL").join(F.broadcast(chosen), "doc_id").toArrow().sort_by("doc_id")
-    return fit([t.encode("utf-8", "surrogatepass") for t in got["text"].to_pylist()], got["y"].to_numpy().astype(int))
+    """Fit on the bounded sample of the learning folds, in the driver."""
+    return fit(*texts_for_fitting(docs, labels, "toxic", remainder(F.col("doc_id"), FOLDS) != HELD_OUT, TRAIN_ROWS, TRAIN_TOTAL))
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:

@@ -1,5 +1,7 @@
 from __future__ import annotations
 
+import re
+
 import numpy as np
 from phrasecat import _tokenizer_assets
 import pytest
@@ -134,3 +136,59 @@ def test_long_clean_texts_stay_clean_and_long_labelled_texts_are_learnt_from(spa
     monkeypatch.setattr(X, "TRAIN_TOTAL", {0: 1, 1: 5_000})
     X.fitted(docs, labels)
     assert sum(len(t) for t in seen[1]) < 100_000 and len(seen[1]) > 2
+
+
+def plain_quality(net, text):
+    """One text's score, window by window."""
+    size = len(text)
+    pooled = []
+    for s in range(0, max(1, size - 64), 192):
+        chunk = text[s : s + 256].ljust(256, b"\0")
+        places = [np.concatenate([net.embed[x] for x in chunk[p : p + 8]]).astype(float) for p in range(0, 249, 2)]
+        pooled.append([max(float(v @ net.filters[:, f]) for v in places) for f in range(net.filters.shape[1])])
+    r = np.tanh(np.array(pooled) + net.shift)
+    hidden = np.tanh(np.concatenate([r.max(0), r.mean(0), r.min(0)]) @ net.inner + net.inner_shift)
+    return 1 / (1 + np.exp(-(hidden @ net.outer + net.outer_shift[0])))
+
+
+def test_quality_against_a_plain_forward_pass(spark, sf):
+    from pyspark.sql import functions as F
+
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    # a fit by the same bounded sample, of few steps' worth: scores come from the net alone
+    net = Q.fitted(docs, labels)
+    rows = Q.quality(docs, labels).join(docs.select("doc_id", "text"), "doc_id").filter(F.length("text") < 3000).orderBy("doc_id").limit(25).collect()
+    assert len(rows) == 25
+    for r in rows:
+        assert r.score == pytest.approx(plain_quality(net, r.text.encode()), abs=2e-4)
+    long = b"".join(r.text.encode() for r in rows)
+    assert Q.score_texts(net, [long, b""])[0] == pytest.approx(plain_quality(net, long), abs=2e-4)
+
+
+def plain_toxicity(model, text):
+    """One text's score, sentence by sentence and word by word."""
+    strong = weak = 0.0
+    for sentence in re.split(rb"[.!?\n\r]", text):
+        words = re.findall(rb"[0-9A-Za-z\x80-\xff]+", sentence)
+        if not words:
+            continue
+        z = model.bias
+        for w in words:
+            for part, salt in ((w, 0), (w[:4], 4), (w[:6], 6)):
+                h = X.run_hashes(np.frombuffer(part, np.uint8), np.array([0]), np.array([len(part)]))
+                z += model.weight[int((X.mix(h + np.uint64(salt)) >> np.uint64(64 - X.BITS))[0])]
+        p = min(1 / (1 + np.exp(-z)), 1 - 1e-9)
+        if p < X.WEAK:
+            weak -= np.log1p(-p)
+        else:
+            strong -= np.log1p(-p)
+    return 1 - np.exp(-(X.LEAK * (1 - np.exp(-weak / X.LEAK)) + strong))
+
+
+def test_toxicity_against_a_plain_noisy_or(spark, sf):
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = X.fitted(docs, labels)
+    rows = X.toxicity(docs, labels).join(docs.select("doc_id", "text"), "doc_id").collect()
+    assert len(rows) == 200
+    for r in rows:
+        assert r.score == pytest.approx(plain_toxicity(model, r.text.encode()), abs=1e-6)
