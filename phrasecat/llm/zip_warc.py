@@ -1,12 +1,13 @@
 """WARC records in ZIP-packaged archives: writing, and reading by ranges without extraction.
 
 An archive is a ZIP file with two stored (uncompressed) members: ``archive/data.warc`` and
-``indexes/index.cdx``, whose lines give each record's offset and length inside the first.  The reader
-needs only a function ``read(offset, length)``: it takes the end of the file, parses the end record (and
-the ZIP64 one), then the central directory, finds the index member, and range-reads single records.
+``indexes/index.cdx``, a CDX index of eleven fields whose lines give each record's offset and length inside the first.
+The reader needs only a function ``read(offset, length)``, or a seekable stream: it takes the end of the file, parses the
+end record (and the ZIP64 one), then the central directory, finds the index member, and range-reads single records.
 
 Archives are kept as rows ``(archive_id, content)`` of a Parquet table in the shared folder, so writing
-is as safe against lost executors as any Spark write.
+is as safe against lost executors as any Spark write; their bytes stay in the Arrow buffer and are read through a
+seekable view of it, record by record.
 
 Defined results: null html -> an empty payload; records are all written, repeated rows as repeated
 records; of records with equal payloads the one with the largest page_id is the response (of repeated
@@ -19,7 +20,9 @@ from __future__ import annotations
 import base64
 import hashlib
 import io
+import re
 import struct
+import urllib.parse
 import uuid
 import zipfile
 from collections.abc import Callable, Iterator
@@ -89,6 +92,16 @@ class ZipReader:
             full, packed, where = self._wide(extra, full, packed, where)
             yield Member(name.decode("utf-8" if flags & 0x800 else "cp437"), method, crc, packed, full, where)
 
+    @classmethod
+    def of(cls, stream) -> ZipReader:
+        """Over a seekable binary stream."""
+
+        def read(at: int, n: int) -> bytes:
+            stream.seek(at)
+            return stream.read(n)
+
+        return cls(read, stream.seek(0, io.SEEK_END))
+
     @staticmethod
     def _wide(extra: bytes, *fields: int) -> list[int]:
         """Sizes and offset, those at their 32-bit limit taken from the ZIP64 extra field in order."""
@@ -154,33 +167,47 @@ def parse_record(raw: bytes) -> tuple[dict[str, str], bytes]:
     return fields, payload
 
 
+# The field letters of an index line - key, date, URL, type, status, digest, redirect, tags, length, offset, file.
+CDX_HEAD = " CDX N b a m s k r M S V g"
+
+
 def pack(records: list[bytes]) -> bytes:
     """A ZIP file with the records and their index, both stored; sizes of the first are in ZIP64 form."""
-    out, at, index = io.BytesIO(), 0, []
+    out, at, index = io.BytesIO(), 0, [CDX_HEAD + "\n"]
     for r in records:
-        index.append(f"{at} {len(r)}\n")
+        fields, _ = parse_record(r)
+        url = urllib.parse.quote(fields["warc-target-uri"] or "-", safe="".join(map(chr, range(33, 127))))  # no blanks in a line
+        date, kind = re.sub("[^0-9]", "", fields["warc-date"]), "text/html" if fields["warc-type"] == "response" else "warc/revisit"
+        index.append(f"{url.lower()} {date} {url} {kind} 200 {fields['warc-payload-digest'].removeprefix('sha1:')} - - {len(r)} {at} {WARC_MEMBER}\n")
         at += len(r)
     with zipfile.ZipFile(out, "w", zipfile.ZIP_STORED) as z:
         with z.open(zipfile.ZipInfo(WARC_MEMBER), "w", force_zip64=True) as member:
-            member.write(b"".join(records))
+            for r in records:
+                member.write(r)
         z.writestr(zipfile.ZipInfo(INDEX_MEMBER), "".join(index))
     return out.getvalue()
 
 
-def records_of(archive: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
-    """All records of an archive through its index, each by its own range."""
-    zipped = ZipReader(lambda at, n: archive[at : at + n], len(archive))
-    for line in zipped.whole(INDEX_MEMBER).decode().splitlines():
-        start, length = map(int, line.split())
-        yield parse_record(zipped.range(WARC_MEMBER, start, length))
+def records_of(stream) -> Iterator[tuple[dict[str, str], bytes]]:
+    """All records of an archive (a seekable stream, or its bytes) through its index, each by its own range."""
+    zipped = ZipReader.of(io.BytesIO(stream) if isinstance(stream, bytes) else stream)
+    head, *lines = zipped.whole(INDEX_MEMBER).decode().splitlines()
+    at = {letter: i for i, letter in enumerate(head.split()[1:])}
+    for line in lines:
+        fields = line.split(" ")
+        yield parse_record(zipped.range(fields[at["g"]], int(fields[at["V"]]), int(fields[at["S"]])))
+
+
+#: A payload of more than 1 / HOT of all pages is hot; there are fewer than HOT of them, so they may go to every task.
+HOT = 1000
 
 
 def with_originals(pages: DataFrame, revisit_least: int = 0) -> DataFrame:
     """page_id, url, payload, refers_to (null for responses).
 
     Originals are found on digests alone: a pre-aggregated largest page_id per payload, only of payloads
-    that occur under several ids.  Payload rows meet that table on the digest; it has one row a digest,
-    so a hot payload multiplies nothing and Spark may split it.
+    that occur under several ids.  Pages of hot payloads meet that table by a broadcast of bounded size and are spread by their
+    page_id; the others meet it on the digest.
     """
     full = pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("payload")).withColumn(
         "digest", F.concat_ws(":", F.sha1("payload"), F.octet_length("payload"))
@@ -190,9 +217,13 @@ def with_originals(pages: DataFrame, revisit_least: int = 0) -> DataFrame:
         .groupBy("digest")
         .agg(F.max("page_id").alias("best"), F.count("*").alias("n"))
         .filter("n > 1 AND best IS NOT NULL")
-        .select("digest", "best")
     )
-    joined = full.join(best, "digest", "left")
+    best = stored(best, "warc-originals")
+    hot = F.col("n") * HOT > pages.count()
+    marked = full.join(F.broadcast(best.filter(hot).select("digest", F.col("best").alias("hot_best"))), "digest", "left")
+    # a hot payload's pages carry a key of their own, which no digest equals
+    key = F.when(F.col("hot_best").isNull(), F.col("digest")).otherwise(F.concat(F.lit("page "), F.coalesce(F.col("page_id").cast("string"), F.lit(""))))
+    joined = marked.withColumn("digest", key).join(best.filter(~hot).select("digest", "best"), "digest", "left").withColumn("best", F.coalesce("hot_best", "best"))
     return joined.select("page_id", "url", "payload", F.expr("CASE WHEN best IS NOT NULL AND NOT (page_id <=> best) THEN best END").alias("refers_to"))
 
 
@@ -219,7 +250,10 @@ def write_archives(rows: DataFrame, archive_bytes: int = ARCHIVE_BYTES) -> DataF
 
 
 def read_archives(archives: DataFrame) -> DataFrame:
-    """page_id, payload_bytes, payload_digest, record_type, refers_to of every record, read through the indexes."""
+    """page_id, payload_bytes, payload_digest, record_type, refers_to of every record, read through the indexes.
+
+    Size and digest of a response are those of the payload read; a revisit has only those that its record names.
+    """
     ddl = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long"
     schema = arrow_schema(archives.sparkSession, ddl)
 
@@ -227,9 +261,10 @@ def read_archives(archives: DataFrame) -> DataFrame:
         for batch in batches:
             for content in batch.column(0):
                 out = []
-                for f, _ in records_of(content.as_py()):
+                for f, payload in records_of(pa.BufferReader(content.as_buffer())):
                     kind, refers = f["warc-type"], f.get("x-refers-to-page-id")
-                    out.append((int(f["x-page-id"]) if f["x-page-id"] else None, int(f["x-payload-length"]), f["warc-payload-digest"].removeprefix("sha1:"), kind, int(refers) if refers else None))
+                    size, digest = (len(payload), base32_sha1(payload)) if kind == "response" else (int(f["x-payload-length"]), f["warc-payload-digest"].removeprefix("sha1:"))
+                    out.append((int(f["x-page-id"]) if f["x-page-id"] else None, size, digest, kind, int(refers) if refers else None))
                 if out:
                     yield from_columns(list(zip(*out, strict=True)), schema)
 

@@ -105,3 +105,42 @@ def test_warc_query(spark):
     assert got == {(1, 1, "revisit", 2), (2, 1, "response", None), (3, 1, "response", None), (4, 0, "revisit", 5), (5, 0, "response", None), (None, 1, "response", None)}
     assert Z.warc_round_trip(pages).count() == 7 and Z.warc_round_trip(pages.filter("false")).count() == 0
     assert {r.record_type for r in Z.warc_round_trip(pages, revisit_least=1).filter("page_id IN (4, 5)").collect()} == {"response"}
+
+
+def test_an_archive_file_is_read_by_ranges(tmp_path):
+    records = [Z.record("response", f"http://x/ä b {i}", i, bytes([65 + i]) * 5000, None) for i in range(20)]
+    (tmp_path / "a.zip").write_bytes(Z.pack(records))
+
+    class Counted:
+        def __init__(self, f):
+            self.f, self.taken = f, 0
+
+        def seek(self, *at):
+            return self.f.seek(*at)
+
+        def read(self, n):
+            self.taken += n
+            return self.f.read(n)
+
+    with open(tmp_path / "a.zip", "rb") as f:
+        stream = Counted(f)
+        z = Z.ZipReader.of(stream)
+        index = z.whole(Z.INDEX_MEMBER).decode().splitlines()
+        assert index[0] == " CDX N b a m s k r M S V g" and len(index) == 21 and all(len(x.split(" ")) == 11 for x in index[1:])
+        before = stream.taken
+        line = index[8].split(" ")
+        fields, payload = Z.parse_record(z.range(line[10], int(line[9]), int(line[8])))
+        assert fields["x-page-id"] == "7" and payload == b"H" * 5000 and line[5] == Z.base32_sha1(payload)
+        assert stream.taken - before < 6000  # one record, not the archive
+
+
+def test_hot_payloads_meet_their_original_by_broadcast(spark):
+    from pyspark.sql import functions as F
+
+    pages = spark.range(3000).select(F.col("id").alias("page_id"), F.lit("u").alias("url"), F.when(F.col("id") % 3 == 0, "hot").otherwise(F.concat(F.lit("p"), (F.col("id") % 900).cast("string"))).alias("html"))
+    got = Z.with_originals(pages).collect()
+    best = {}
+    for i in range(3000):
+        key = "hot" if i % 3 == 0 else f"p{i % 900}"
+        best[key] = max(best.get(key, -1), i)
+    assert sorted((r.page_id, r.refers_to) for r in got) == sorted((i, b if (b := best["hot" if i % 3 == 0 else f"p{i % 900}"]) != i else None) for i in range(3000))
