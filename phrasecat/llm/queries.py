@@ -24,7 +24,7 @@ def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_quote_threads(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quote_threads.conversation_threads(table(spark, sf_dir, "conversations"))
+    return quote_threads.conversations(table(spark, sf_dir, "conversations"))
 
 
 def op5_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,8 +5,8 @@ passage is linked to the earliest message of its scope whose own text (or else o
 that comes before.  The most recently written message quoted at the shallowest level is the parent; roots and
 depths come from pointer doubling, so a chain of n replies takes about log2(n) joins.
 
-Originals are pre-aggregated to one per hash, so a passage that thousands quote multiplies nothing; no window or
-group collects a conversation.
+Originals are pre-aggregated to one per hash, so a passage that thousands quote multiplies nothing; no group
+collects a conversation, chat records hold a bounded number of messages.
 
 Defined results: a null text is empty; blank passages link to nothing; rows that repeat (scope, order) count once, the
 smallest (role, text) of them stays; a null scope or order gives a message without links; a quote of a later or
@@ -17,11 +17,13 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from phrasecat.llm.shared import stored
 
 BLANK = r"[ \t\n\r\f]+"
 MARK = r"^[ \t]*((?:>[ \t]?)+)"
+UNKNOWN = "a passage that none of these messages holds"
 
 
 def normalised(passage: Column) -> Column:
@@ -60,16 +62,28 @@ def distinct_messages(messages: DataFrame, scope: str, order: str) -> DataFrame:
     return m.groupBy("scope", "sent").agg(F.min("m").alias("m")).select("scope", "sent", "m.role", "m.text")
 
 
+def manner(scope: Column, sent: Column) -> Column:
+    """How a message is rendered, 0 to 5, by a hash that other engines have too."""
+    return F.conv(F.substring(F.md5(F.concat_ws(":", scope.cast("string"), sent.cast("string"))), 1, 8), 16, 10).cast("long") % 6
+
+
 def as_mail(messages: DataFrame) -> DataFrame:
-    """Messages as a mail client sends them: each followed by its predecessor at quote level 1 and the one before that at level 2.
+    """Messages as mail clients send them, in six manners by a hash of (scope, order).
 
-    Predecessors meet by equal keys (scope, order), not by a window over the conversation.
+    0, 1: the predecessor is quoted, and the one before it below, at level 2; 2: only the one before the predecessor is quoted,
+    so that the conversation branches; 3: only the first line of the predecessor; 4: a passage that nobody wrote, then the
+    predecessor; 5: nothing.  Predecessors meet by equal keys (scope, order), not by a window over the conversation.
     """
     quoted = lambda c, mark: F.regexp_replace(c, "(?md)^", mark)
     one = messages.select("scope", (F.col("sent") + 1).alias("sent"), F.col("text").alias("one"))
     two = messages.select("scope", (F.col("sent") + 2).alias("sent"), F.col("text").alias("two"))
-    both = messages.join(one, ["scope", "sent"], "left").join(two, ["scope", "sent"], "left")
-    return both.select("scope", "sent", "role", F.concat_ws("\n", "text", quoted(F.col("one"), "> "), quoted(F.col("two"), ">> ")).alias("body"))
+    both = messages.join(one, ["scope", "sent"], "left").join(two, ["scope", "sent"], "left").withColumn("manner", F.coalesce(manner(F.col("scope"), F.col("sent")), F.lit(5)))
+    way = lambda *n: F.col("manner").isin(*n)
+    pieces = [
+        "text", F.when(way(4) & F.col("one").isNotNull(), F.lit("> " + UNKNOWN + "\n")), F.when(way(0, 1, 4), quoted(F.col("one"), "> ")), F.when(way(3), quoted(F.split("one", "\n")[0], "> ")),
+        F.when(way(2), quoted(F.col("two"), "> ")), F.when(way(0, 1), quoted(F.col("two"), ">> ")),
+    ]
+    return both.select("scope", "sent", "role", F.concat_ws("\n", *pieces).alias("body"))
 
 
 def linked(mail: DataFrame) -> DataFrame:
@@ -131,10 +145,39 @@ def threads(mail: DataFrame) -> DataFrame:
 
 
 def chat_segments(thread: DataFrame, turns: int = 64) -> DataFrame:
-    """Chat records: arrays of at most ``turns`` consecutive (depth-ordered) messages of a thread, ready to format."""
-    part = thread.withColumn("segment", F.expr(f"depth div {turns}"))
-    turn = F.struct("depth", "sent", "role", "clean")
-    return part.groupBy("scope", "root", "segment").agg(F.array_sort(F.collect_list(turn)).alias("turns"))
+    """Chat records: arrays of at most ``turns`` consecutive messages of a thread in reply order (depth, then order sent).
+
+    Places come from counts per (thread, depth) before a message and its rank among those of its depth, so the widest
+    group is one depth of one thread; an array is never longer than ``turns``.
+    """
+    per = thread.groupBy("scope", "root", "depth").agg(F.count("*").alias("n"))
+    upto = Window.partitionBy("scope", "root").orderBy("depth").rowsBetween(Window.unboundedPreceding, -1)
+    before = per.select("scope", "root", "depth", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("before"))
+    inside = F.row_number().over(Window.partitionBy("scope", "root", "depth").orderBy("sent"))
+    keys = [F.col(f"t.{c}").eqNullSafe(F.col(f"b.{c}")) for c in ("scope", "root", "depth")]
+    placed = thread.withColumn("inside", inside).alias("t").join(before.alias("b"), keys[0] & keys[1] & keys[2]).select("t.*", (F.col("before") + F.col("inside") - 1).alias("place"))
+    turn = F.struct("place", "depth", "sent", "role", "clean")
+    return placed.groupBy("scope", "root", F.expr(f"place div {turns}").alias("segment")).agg(F.array_sort(F.collect_list(turn)).alias("turns"))
+
+
+def formatted(turns: Column) -> Column:
+    """The text of a chat record: every message after its role, in reply order, without quotes."""
+    return F.array_join(F.transform(turns, lambda t: F.concat(F.lit("<|"), F.coalesce(t["role"], F.lit("")), F.lit("|>\n"), normalised(t["clean"]))), "\n")
+
+
+def conversations(messages: DataFrame, scope: str = "conv_id", order: str = "turn", turns: int = 64) -> DataFrame:
+    """Render the messages as quoting mail, then rebuild conversations from the quotes alone: one row per chat record.
+
+    (scope, root_turn, segment, n_messages, deepest, n_quotes, n_linked, turn_order, chat).
+    """
+    thread = stored(threads(as_mail(distinct_messages(messages, scope, order))), "quote-threads")
+    chats = chat_segments(thread, turns)
+    sums = thread.groupBy("scope", "root").agg(F.sum("n_quotes").alias("n_quotes"), F.sum("n_linked").alias("n_linked"))
+    both = chats.alias("c").join(sums.alias("s"), F.col("c.scope").eqNullSafe(F.col("s.scope")) & F.col("c.root").eqNullSafe(F.col("s.root")))
+    return both.select(
+        F.col("c.scope").alias(scope), F.col("c.root").alias("root_turn"), "segment", F.size("turns").cast("long").alias("n_messages"), F.array_max(F.col("turns.depth")).alias("deepest"),
+        "n_quotes", "n_linked", F.array_join(F.transform("turns", lambda t: F.coalesce(t["sent"].cast("string"), F.lit(""))), ",").alias("turn_order"), formatted(F.col("turns")).alias("chat"),
+    )
 
 
 def conversation_threads(messages: DataFrame, scope: str = "conv_id", order: str = "turn") -> DataFrame:
@@ -148,15 +191,25 @@ def conversation_threads(messages: DataFrame, scope: str = "conv_id", order: str
 
 ORACLE = r"""
 WITH RECURSIVE m AS (SELECT conv_id, turn, min({'role': role, 'text': coalesce(text, '')}) AS m FROM conversations GROUP BY conv_id, turn),
-t AS (SELECT conv_id, turn, m.role AS role, lower(trim(regexp_replace(m.text, '[ \t\n\r\f]+', ' ', 'g'), ' ')) AS norm FROM m),
-o AS (SELECT conv_id, norm, min(turn) AS original FROM t GROUP BY conv_id, norm),
-q AS (SELECT t.conv_id, t.turn, t.role, t.norm, b.n, b.norm AS quoted, CASE WHEN o.original < t.turn THEN o.original END AS original
-      FROM t JOIN (SELECT conv_id, turn + 1 AS turn, 1 AS n, norm FROM t UNION ALL SELECT conv_id, turn + 2, 2, norm FROM t) b ON b.conv_id = t.conv_id AND b.turn = t.turn AND b.norm != ''
-      JOIN o ON o.conv_id = b.conv_id AND o.norm = b.norm),
-c AS (SELECT conv_id, turn, count(*) AS n_quotes, count(original) AS n_linked, arg_min(original, n) FILTER (original IS NOT NULL) AS parent FROM q GROUP BY conv_id, turn),
-l AS (SELECT t.conv_id, t.turn, t.role, t.norm, coalesce(c.n_quotes, 0) AS n_quotes, coalesce(c.n_linked, 0) AS n_linked, c.parent FROM t LEFT JOIN c USING (conv_id, turn)),
+t AS (SELECT conv_id, turn, m.role AS role, m.text AS text, CAST('0x' || substr(md5(conv_id || ':' || turn), 1, 8) AS BIGINT) % 6 AS way, lower(trim(regexp_replace(m.text, '[ \t\n\r\f]+', ' ', 'g'), ' ')) AS norm FROM m),
+keys AS (SELECT conv_id, turn, 0 AS rank, norm FROM t WHERE norm <> '' UNION ALL
+         SELECT conv_id, turn, 1, lower(trim(regexp_replace(l, '[ \t\n\r\f]+', ' ', 'g'), ' ')) FROM (SELECT conv_id, turn, unnest(string_split(trim(text, ' '), chr(10))) AS l FROM t WHERE norm <> '')),
+o AS (SELECT conv_id, norm, min({'rank': rank, 'turn': turn}) AS o FROM keys WHERE norm <> '' GROUP BY conv_id, norm),
+said AS (SELECT a.conv_id, a.turn, a.way, p.text AS one, q.text AS two FROM t a LEFT JOIN t p ON p.conv_id = a.conv_id AND p.turn = a.turn - 1 LEFT JOIN t q ON q.conv_id = a.conv_id AND q.turn = a.turn - 2),
+quo AS (SELECT conv_id, turn, 1 AS level, 2 AS n, CASE WHEN way = 2 THEN two WHEN way = 3 THEN string_split(one, chr(10))[1] WHEN way IN (0, 1, 4) THEN one END AS passage FROM said
+        UNION ALL SELECT conv_id, turn, 2, 3, two FROM said WHERE way IN (0, 1)
+        UNION ALL SELECT conv_id, turn, 1, 1, 'UNKNOWN' FROM said WHERE way = 4 AND one IS NOT NULL),
+q1 AS (SELECT *, lower(trim(regexp_replace(passage, '[ \t\n\r\f]+', ' ', 'g'), ' ')) AS whole, lower(trim(regexp_replace(string_split(passage, chr(10))[1], '[ \t\n\r\f]+', ' ', 'g'), ' ')) AS head FROM quo WHERE passage IS NOT NULL),
+q2 AS (SELECT q.conv_id, q.turn, q.level, q.n, min(CASE WHEN f.o.turn < q.turn THEN {'partial': 0, 'rank': f.o.rank, 'turn': f.o.turn} END) AS hit0, min(CASE WHEN h.o.turn < q.turn THEN {'partial': CASE WHEN q.head = q.whole THEN 0 ELSE 1 END, 'rank': h.o.rank, 'turn': h.o.turn} END) AS hit1
+       FROM q1 q LEFT JOIN o f ON f.conv_id = q.conv_id AND f.norm = q.whole LEFT JOIN o h ON h.conv_id = q.conv_id AND h.norm = q.head WHERE q.whole <> '' GROUP BY ALL),
+q3 AS (SELECT conv_id, turn, level, n, coalesce(hit0, hit1).turn AS original FROM q2),
+c AS (SELECT conv_id, turn, count(*) AS n_quotes, count(original) AS n_linked, min(CASE WHEN original IS NOT NULL THEN {'level': level, 'o': -original} END) AS best FROM q3 GROUP BY conv_id, turn),
+l AS (SELECT t.conv_id, t.turn, t.role, t.norm, coalesce(c.n_quotes, 0) AS n_quotes, coalesce(c.n_linked, 0) AS n_linked, -c.best.o AS parent FROM t LEFT JOIN c USING (conv_id, turn)),
 r AS (SELECT conv_id, turn, turn AS root, 0 AS depth FROM l WHERE parent IS NULL
-      UNION ALL SELECT l.conv_id, l.turn, r.root, r.depth + 1 FROM l JOIN r ON l.conv_id = r.conv_id AND l.parent = r.turn)
-SELECT l.conv_id, l.turn, l.role, l.parent AS parent_turn, r.root AS root_turn, CAST(r.depth AS BIGINT) AS reply_depth, l.n_quotes, l.n_linked, md5(l.norm) AS clean_md5
-FROM l JOIN r USING (conv_id, turn)
-"""
+      UNION ALL SELECT l.conv_id, l.turn, r.root, r.depth + 1 FROM l JOIN r ON l.conv_id = r.conv_id AND l.parent = r.turn),
+p AS (SELECT l.*, r.root, r.depth, row_number() OVER (PARTITION BY conv_id, r.root ORDER BY r.depth, turn) - 1 AS place FROM l JOIN r USING (conv_id, turn)),
+s AS (SELECT conv_id, root, CAST(sum(n_quotes) AS BIGINT) AS n_quotes, CAST(sum(n_linked) AS BIGINT) AS n_linked FROM p GROUP BY conv_id, root)
+SELECT p.conv_id, p.root AS root_turn, CAST(place // 64 AS BIGINT) AS segment, count(*) AS n_messages, CAST(max(depth) AS BIGINT) AS deepest, any_value(s.n_quotes) AS n_quotes, any_value(s.n_linked) AS n_linked,
+       string_agg(CAST(turn AS VARCHAR), ',' ORDER BY place) AS turn_order, string_agg('<|' || coalesce(role, '') || '|>' || chr(10) || norm, chr(10) ORDER BY place) AS chat
+FROM p JOIN s ON s.conv_id = p.conv_id AND s.root = p.root GROUP BY p.conv_id, p.root, place // 64
+""".replace("UNKNOWN", UNKNOWN)

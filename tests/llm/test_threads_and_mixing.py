@@ -1,5 +1,6 @@
 from __future__ import annotations
 
+import hashlib
 from collections import Counter, defaultdict
 
 from pyspark.sql import functions as F
@@ -30,7 +31,7 @@ def test_links_roots_and_depths(spark):
     }
     assert got[1, 2].clean == "Why?" and (got[1, 2].n_quotes, got[1, 2].n_linked) == (2, 2) and (got[1, 4].n_quotes, got[1, 4].n_linked) == (1, 0)
     segments = T.chat_segments(T.threads(mail(spark, rows)), 2).filter("scope = 1 AND root = 0").orderBy("segment").collect()
-    assert [[t.sent for t in s.turns] for s in segments] == [[0, 1, 3], [2]]
+    assert [[t.sent for t in s.turns] for s in segments] == [[0, 1], [3, 2]]  # at most two messages a record
 
 
 def test_a_long_chain(spark):
@@ -39,11 +40,36 @@ def test_a_long_chain(spark):
     assert got == {i: (0, i) for i in range(70)}
 
 
-def test_conversations_are_rebuilt_from_quotes(spark, sf):
-    c = spark.read.parquet(f"{sf}/conversations.parquet")
-    got = {(r.conv_id, r.turn): r for r in T.conversation_threads(c).collect()}
-    assert len(got) == c.select("conv_id", "turn").distinct().count()
-    assert all(r.parent_turn == r.turn - 1 and r.reply_depth == r.turn for r in got.values() if (r.conv_id, r.turn - 1) in got)
+def way(scope, sent):
+    return int(hashlib.md5(f"{scope}:{sent}".encode()).hexdigest()[:8], 16) % 6
+
+
+def test_conversations_are_rebuilt_from_quotes(spark):
+    """Every manner of quoting, texts all different: parents, branches, lone messages and chats by plain loops."""
+    said = {(c, t): f"Line one of {c}-{t}\nline  TWO of {c}-{t}" for c in range(6) for t in range(12)}
+    rows = spark.createDataFrame([(c, t, "ua"[t % 2], x) for (c, t), x in said.items()], "conv_id long, turn long, role string, text string")
+    parent = {}
+    for c, t in said:
+        back = {0: 1, 1: 1, 2: 2, 3: 1, 4: 1, 5: 0}[way(c, t)]
+        parent[c, t] = t - back if back and t >= back else None
+    assert {way(*k) for k in said} == set(range(6))
+    got = {(r.conv_id, r.turn): r.parent_turn for r in T.conversation_threads(rows).collect()}
+    assert got == parent
+
+    def root(c, t):
+        return (t, 0) if parent[c, t] is None else (lambda r: (r[0], r[1] + 1))(root(c, parent[c, t]))
+
+    want = defaultdict(list)
+    for c, t in said:
+        r, depth = root(c, t)
+        want[c, r].append((depth, t))
+    chats = T.conversations(rows, turns=5).collect()
+    for (c, r), turns in want.items():
+        mine = sorted((x for x in chats if (x.conv_id, x.root_turn) == (c, r)), key=lambda x: x.segment)
+        assert ",".join(x.turn_order for x in mine) == ",".join(str(t) for _, t in sorted(turns)) and all(x.n_messages <= 5 for x in mine)
+        text = "\n".join(x.chat for x in mine)
+        assert text == "\n".join(f"<|{'ua'[t % 2]}|>\n" + f"line one of {c}-{t} line two of {c}-{t}" for _, t in sorted(turns))
+    assert any(x.n_linked < x.n_quotes for x in chats)
 
 
 def test_odd_conversations(spark):
@@ -51,8 +77,9 @@ def test_odd_conversations(spark):
         [(1, 0, "u", None, 1), (1, 1, "a", "x", 1), (1, 1, "a", "x", 1), (1, 1, "b", "y", 1), (1, 2, "u", "z", 2), (None, 0, "u", "q", 2), (2, None, None, "r", 2)], "conv_id long, turn long, role string, text string, scope int"
     )
     got = {(r.conv_id, r.turn): (r.role, r.parent_turn) for r in T.conversation_threads(c).collect()}
-    assert got == {(1, 0): ("u", None), (1, 1): ("a", None), (1, 2): ("u", 1), (None, 0): ("u", None), (2, None): (None, None)}
-    assert T.conversation_threads(c.filter("false")).count() == 0
+    assert got == {(1, 0): ("u", None), (1, 1): ("a", None), (1, 2): ("u", 1 if way(1, 2) in (0, 1, 3, 4) else None), (None, 0): ("u", None), (2, None): (None, None)}
+    assert T.conversation_threads(c.filter("false")).count() == 0 and T.conversations(c.filter("false")).count() == 0
+    assert sum(r.n_messages for r in T.conversations(c).collect()) == 5
 
 
 def earliest_deadline_first(shares, slots):
