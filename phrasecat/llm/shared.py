@@ -113,6 +113,10 @@ def from_columns(columns: list, schema: pa.Schema) -> pa.RecordBatch:
     )
 
 
+#: A node with more than 1 / HUBS of all edge ends is a hub.
+HUBS = 1000
+
+
 def components(edges: DataFrame, label: str, *, most_rounds: int = 60) -> DataFrame:
     """Connected components of ``edges(a, b)`` as ``(node, root)``, root the smallest node.
 
@@ -122,10 +126,15 @@ def components(edges: DataFrame, label: str, *, most_rounds: int = 60) -> DataFr
     pre-aggregated before its shuffle.
     """
 
-    def star(e: DataFrame, large: bool) -> DataFrame:
+    def star(e: DataFrame, large: bool, total: int) -> DataFrame:
         both = e.union(e.select("b", "a")) if large else e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("m", "a").alias("m"))
-        joined = both.join(low, "a")
+        low = both.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")).select("a", F.least("m", "a").alias("m"), (F.col("n") * HUBS > 2 * total).alias("hub"))
+        # a hub's edges meet its minimum by a broadcast of fewer than HUBS rows and are spread by their other end
+        marked = both.join(F.broadcast(low.filter("hub").select("a", F.col("m").alias("hub_m"))), "a", "left")
+        key = lambda node, far: F.struct(node.alias("k"), far.alias("far"))
+        near = low.filter("NOT hub").select(key(F.col("a"), F.lit(False)).alias("key"), "m")
+        far = F.col("hub_m").isNotNull()
+        joined = marked.withColumn("key", key(F.when(far, F.col("b")).otherwise(F.col("a")), far)).join(near, "key", "left").select("a", "b", F.coalesce("hub_m", "m").alias("m"))
         if large:
             out = joined.filter(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
         else:
@@ -133,14 +142,14 @@ def components(edges: DataFrame, label: str, *, most_rounds: int = 60) -> DataFr
         return out.filter(F.col("a") != F.col("b")).distinct()
 
     now = stored(edges.select("a", "b").filter(F.col("a") != F.col("b")).distinct(), label)
-    mark = None
+    mark, total = None, now.count()
     for _ in range(most_rounds):
-        now = stored(star(star(now, True), False), label)
+        now = stored(star(star(now, True, total), False, total), label)
         # converged when every edge points at a root: no node is both a child and a parent, and every child has one parent
         found = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if not found[0] or (found[0], found[1]) == mark:
             break
-        mark = (found[0], found[1])
+        mark, total = (found[0], found[1]), found[0]
     else:
         raise RuntimeError("components did not settle")
     return now.select(F.col("a").alias("node"), F.col("b").alias("root")).union(

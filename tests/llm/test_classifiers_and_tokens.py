@@ -145,7 +145,7 @@ def plain_quality(net, text):
     for s in range(0, max(1, size - 64), 192):
         chunk = text[s : s + 256].ljust(256, b"\0")
         places = [np.concatenate([net.embed[x] for x in chunk[p : p + 8]]).astype(float) for p in range(0, 249, 2)]
-        pooled.append([max(float(v @ net.filters[:, f]) for v in places) for f in range(net.filters.shape[1])])
+        pooled.append((np.array(places) @ net.filters).max(0))
     r = np.tanh(np.array(pooled) + net.shift)
     hidden = np.tanh(np.concatenate([r.max(0), r.mean(0), r.min(0)]) @ net.inner + net.inner_shift)
     return 1 / (1 + np.exp(-(hidden @ net.outer + net.outer_shift[0])))
