@@ -1,8 +1,9 @@
 """Agglomerative clustering of binary codes under Hamming distance.
 
 Equal codes are collapsed first (merges at distance 0 come first in any linkage).  A dendrogram over distinct codes is made in
-one task of bounded size; average linkage needs only the size and bit counts of each cluster.  Single linkage at a cut is
-connected components, distributed.  Beyond the bound: a dendrogram of a weighted sample, then assignment to bit-frequency prototypes.
+one task whose distances take 8 bytes a pair, so it is exact up to MAX_CODES codes and refuses more.  Single linkage at a cut is
+connected components, distributed, for any number of codes.  ``sampled_clusters`` is the approximate way for any number and
+any linkage; which one runs is chosen by name, never by size.
 """
 
 from __future__ import annotations
@@ -12,20 +13,22 @@ from fractions import Fraction
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from phrasecat.operators.simhash import near_pairs
+from phrasecat.operators.bits import bit_counts, to_clusters, unpacked
 from phrasecat.sources.io import settle
 
-MAX_CODES = 6000
+#: Distinct codes of a dendrogram: 8 bytes a pair, 2.6 GB at most.
+MAX_CODES = 18_000
+#: Codes of the sample that ``sampled_clusters`` makes a dendrogram of.
+SAMPLE = 6_000
+#: Codes of one block of the distributed single linkage; a task holds two blocks.
+BLOCK = 8_192
 LINKAGES = ("average", "single", "complete")
 
 
-def bits_of(codes: np.ndarray, n_bits: int) -> np.ndarray:
-    return ((codes[:, None].astype(np.uint64) >> np.arange(n_bits, dtype=np.uint64)) & np.uint64(1)).astype(np.float64)
-
-
 def agglomerate(codes: np.ndarray, weights: np.ndarray, linkage: str = "average", n_bits: int = 32) -> list[tuple[int, int, float, int]]:
     """Merges (left, right, height as a fraction of bits, size); leaves are 0..U-1 in code order, merge t makes U + t.
 
@@ -36,10 +39,11 @@ def agglomerate(codes: np.ndarray, weights: np.ndarray, linkage: str = "average"
     u = len(codes)
     if u < 2:
         return []
-    ones = bits_of(codes, n_bits) * weights[:, None]
-    size = weights.copy()
-    ham = (bits_of(codes, n_bits) @ (1 - bits_of(codes, n_bits)).T)
-    dist = ham + ham.T  # between leaves; rows of merged clusters are kept in the place of the smaller least code
+    bits = unpacked(codes, n_bits)
+    ones, size = bits * weights[:, None], weights.copy()
+    dist = np.empty((u, u))  # between leaves; rows of merged clusters are kept in the place of the smaller least code
+    for i in range(0, u, 1024):
+        dist[i : i + 1024] = bits[i : i + 1024] @ (1 - bits).T + (1 - bits[i : i + 1024]) @ bits.T
     np.fill_diagonal(dist, np.inf)
     alive, label, out = np.ones(u, bool), np.arange(u), []
     low = dist.min(1)
@@ -77,7 +81,7 @@ def dendrogram(hist: DataFrame, linkage: str = "average", n_bits: int = 32, max_
     """(step, left_id, right_id, height, size) of the distinct codes (code, weight); refuses more than ``max_codes``."""
     n = hist.limit(max_codes + 1).count()
     if n > max_codes:
-        raise ValueError(f"more than {max_codes} distinct codes: use sampled_clusters")
+        raise ValueError(f"more than {max_codes} distinct codes: choose a sampled linkage, or single linkage at a cut")
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         got = [p for p in parts if len(p)]
@@ -118,10 +122,71 @@ def cut_k(hist: DataFrame, dendro: DataFrame, k: int) -> DataFrame:
     return _cut(hist, dendro, lambda m: sorted(sorted(range(len(m)), key=lambda t: (m.height[t], t))[: max(0, len(m) + 1 - k)]))
 
 
+def spanning(codes: np.ndarray, bits: int) -> list[tuple[int, int]]:
+    """Edges of a spanning forest of the codes within ``bits`` of each other: every code looks only at those not reached yet."""
+    out, rest = [], codes
+    while len(rest):
+        todo, rest = [rest[0]], rest[1:]
+        while todo and len(rest):
+            one = todo.pop()
+            near = np.bitwise_count(rest ^ one) <= bits
+            if near.any():
+                found = rest[near]
+                out += [(int(one), int(x)) for x in found]
+                todo += list(found)
+                rest = rest[~near]
+    return out
+
+
+def _forest(bits: int):
+    """Rows (bucket, i, j, code), sorted by the first three -> forest edges of each group."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def close(codes: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        edges = spanning(np.concatenate(codes), bits) if codes else []
+        if edges:
+            yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in edges], pa.int64()), pa.array([b for _, b in edges], pa.int64())], schema=schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, key = [], None
+        for batch in batches:
+            keys = np.column_stack([batch.column(i).to_numpy() for i in range(3)])
+            codes = batch.column(3).to_numpy()
+            cuts = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(1)) + 1).tolist(), len(codes)] if len(codes) else [0]
+            for s, e in zip(cuts[:-1], cuts[1:], strict=True):
+                if (now := tuple(keys[s].tolist())) != key:
+                    yield from close(held)
+                    held, key = [], now
+                held.append(codes[s:e])
+        yield from close(held)
+
+    return run
+
+
+def forest_edges(hist: DataFrame, bits: int, n_bits: int = 32) -> DataFrame:
+    """(a, b): edges that connect all codes within ``bits`` of each other, few of them redundant, no list of pairs.
+
+    Codes meet in the buckets of an equal band where the bands prune (bits + 1 of them, up to 3 bits), else in one bucket;
+    a bucket of more than BLOCK codes is split in blocks by hash, and every two blocks meet in one task.
+    """
+    code = F.col("code")
+    if bits <= 3:
+        cut = [round(i * n_bits / (bits + 1)) for i in range(bits + 2)]
+        band = lambda i: F.shiftrightunsigned(code, cut[i]).bitwiseAND(F.lit((1 << (cut[i + 1] - cut[i])) - 1))
+        filed = hist.select("code", F.explode(F.array(*[F.xxhash64(F.lit(i), band(i)) for i in range(bits + 1)])).alias("bucket"))
+    else:
+        filed = hist.select("code", F.lit(0).cast("long").alias("bucket"))
+    sizes = filed.groupBy("bucket").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("blocks"), F.count("*").alias("n")).filter("n > 1").drop("n")
+    met = filed.join(F.broadcast(sizes) if bits > 3 else sizes, "bucket")
+    own, other = F.pmod(F.xxhash64("code"), F.col("blocks")), F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
+    rows = met.withColumn("own", own).withColumn("other", other).select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "code")
+    return rows.repartition("bucket", "i", "j").sortWithinPartitions("bucket", "i", "j").mapInArrow(_forest(bits), "a long, b long")
+
+
 def single_link_components(hist: DataFrame, cut: float, n_bits: int = 32, most_rounds: int = 50) -> DataFrame:
     """(code, cluster): single linkage at a cut; cluster is the least code reached, by min-label rounds with pointer jumps."""
     bits = int(Fraction(str(cut)) * n_bits)
-    near = near_pairs(hist, bits, n_bits, "bands" if bits <= 3 else "all").select("a", "b")
+    near = forest_edges(hist, bits, n_bits)
     near = settle(near.union(near.select("b", "a")), "near")
     state = settle(hist.select("code", F.col("code").alias("cluster")), "components")
     for _ in range(most_rounds):
@@ -131,24 +196,75 @@ def single_link_components(hist: DataFrame, cut: float, n_bits: int = 32, most_r
         step = settle(new.join(jump, "next").select("code", F.least("next", "far").alias("cluster"), F.col("cluster").alias("old")), "components")
         state = step.select("code", "cluster")
         if step.filter("cluster != old").isEmpty():
-            break
-    return state
-
+            return state
+    raise RuntimeError(f"single linkage did not settle in {most_rounds} rounds")
 
-def sampled_clusters(hist: DataFrame, cut: float, linkage: str = "average", n_bits: int = 32, sample: int = MAX_CODES, seed: int = 42) -> DataFrame:
-    """(code, cluster) for any number of codes, approximate: a dendrogram of ``sample`` codes picked by hash, then every code to the
-    cluster of least mean distance (bit-frequency prototypes, ties to the smaller cluster number)."""
-    few = hist.orderBy(F.xxhash64(F.lit(seed), "code"), "code").limit(sample)
-    few = settle(few, "sample")
-    clusters = cut_distance(few, dendrogram(few, linkage, n_bits, sample), cut)
-    protos = few.join(clusters, "code").groupBy("cluster").agg(F.sum("weight").alias("n"), *[(F.sum(F.shiftright("code", b).bitwiseAND(F.lit(1)) * F.col("weight"))).alias(f"p{b}") for b in range(n_bits)])
-    from functools import reduce
 
-    total = reduce(lambda a, b: a + b, [F.when(F.shiftright("code", b).bitwiseAND(F.lit(1)) == 1, F.col("n") - F.col(f"p{b}")).otherwise(F.col(f"p{b}")) for b in range(n_bits)])
-    far = hist.crossJoin(F.broadcast(protos)).select("code", "cluster", (total / F.col("n")).alias("d"))
-    return far.groupBy("code").agg(F.min(F.struct("d", "cluster")).alias("m")).select("code", F.col("m.cluster").alias("cluster"))
+def sampled_clusters(hist: DataFrame, cut: float, linkage: str = "average", n_bits: int = 32, sample: int = SAMPLE, seed: int = 42) -> DataFrame:
+    """(code, cluster) for any number of codes, approximate: a dendrogram of ``sample`` codes picked by hash is cut, every code
+    goes to the cluster of least mean distance (bit-frequency prototypes, ties to the smaller number) if that is within the cut,
+    and the codes that are left start again, until none is.  Each round opens at least one cluster."""
+    left, first, out = settle(hist.select("code", "weight"), "codes"), 0, None
+    while True:
+        few = settle(left.orderBy(F.xxhash64(F.lit(seed), "code"), "code").limit(sample), "sample")
+        mine = few.join(cut_distance(few, settle(dendrogram(few, linkage, n_bits, sample), "dendrogram"), cut), "code").withColumn("cluster", F.col("cluster") + first)
+        mine = settle(mine.select("code", "weight", "cluster"), "sampled")
+        far = to_clusters(left.withColumn("cluster", F.lit(None).cast("long")), settle(bit_counts(mine, n_bits, "weight"), "bits"), n_bits)
+        own = mine.select("code", F.col("cluster").alias("mine"))
+        found = far.join(own, "code", "left").select("code", F.coalesce("mine", F.when(F.col("distance") <= cut * n_bits + 1e-9, F.col("near"))).cast("int").alias("cluster"))
+        found = settle(found, "found")
+        done = found.filter("cluster IS NOT NULL")
+        out = done if out is None else out.unionByName(done)
+        left = settle(left.join(found.filter("cluster IS NULL").select("code"), "code"), "left")
+        if left.isEmpty():
+            return out
+        first = done.agg(F.max("cluster")).first()[0]
 
 
 def assign(coded: DataFrame, clusters: DataFrame) -> DataFrame:
     """(doc_id, code, cluster)."""
     return coded.select("doc_id", "code").join(clusters, "code")
+
+
+def cophenetic(hist: DataFrame, dendro: DataFrame) -> DataFrame:
+    """(code, step, height): for each distinct code the first merge it takes part in, with its height."""
+    codes = hist.select("code").distinct().orderBy("code").toPandas().code  # at most MAX_CODES
+    u, merges = len(codes), dendro.orderBy("step").toPandas()
+    rows = [(int(codes[x]), int(t), float(h)) for t, a, b, h in zip(merges.step, merges.left_id, merges.right_id, merges.height, strict=True) for x in (a, b) if x < u]
+    return hist.sparkSession.createDataFrame(rows, "code long, step int, height double")
+
+
+def cophenetic_matrix(hist: DataFrame, dendro: DataFrame) -> DataFrame:
+    """(a, b, height) of codes a < b: the height of the merge that first joins them.  All pairs: for small histograms."""
+    codes = np.sort(hist.select("code").toPandas().code.to_numpy())
+    members, rows = {i: [int(c)] for i, c in enumerate(codes)}, []
+    for t, m in enumerate(dendro.orderBy("step").toPandas().itertuples()):
+        left, right = members.pop(m.left_id), members.pop(m.right_id)
+        rows += [(min(a, b), max(a, b), float(m.height)) for a in left for b in right]
+        members[len(codes) + t] = left + right
+    return hist.sparkSession.createDataFrame(rows, "a long, b long, height double")
+
+
+def newick(hist: DataFrame, dendro: DataFrame) -> str:
+    """The dendrogram as a tree string with branch lengths, for plotting tools; leaves are codes."""
+    codes = np.sort(hist.select("code").toPandas().code.to_numpy())
+    nodes = {i: (str(int(c)), 0.0) for i, c in enumerate(codes)}
+    for t, m in enumerate(dendro.orderBy("step").toPandas().itertuples()):
+        (a, ha), (b, hb) = nodes.pop(m.left_id), nodes.pop(m.right_id)
+        nodes[len(codes) + t] = (f"({a}:{m.height - ha:.6f},{b}:{m.height - hb:.6f})", float(m.height))
+    return "(" + ",".join(x for x, _ in nodes.values()) + ");" if len(nodes) != 1 else next(iter(nodes.values()))[0] + ";"
+
+
+def leaf_colours(hist: DataFrame, dendro: DataFrame, clusters: DataFrame) -> DataFrame:
+    """(place, code, cluster, height): leaves in the order a drawn tree shows them, with the cluster that colours them."""
+    codes = np.sort(hist.select("code").toPandas().code.to_numpy())
+    order, height = {i: [i] for i in range(len(codes))}, {}
+    for t, m in enumerate(dendro.orderBy("step").toPandas().itertuples()):
+        for x in (m.left_id, m.right_id):
+            if x < len(codes):
+                height[x] = float(m.height)
+        order[len(codes) + t] = order.pop(m.left_id) + order.pop(m.right_id)
+    leaves = [i for part in order.values() for i in part]
+    rows = [(p, int(codes[i]), height.get(i)) for p, i in enumerate(leaves)]
+    drawn = hist.sparkSession.createDataFrame(rows, "place int, code long, height double")
+    return drawn.join(clusters, "code").select("place", "code", "cluster", "height")

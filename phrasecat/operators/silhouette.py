@@ -2,19 +2,12 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-#: Clusters up to which their bit counts are sent to every task.
-MOST_CLUSTERS = 20_000
-
-
-def bit_counts(coded: DataFrame, n_bits: int = 32) -> DataFrame:
-    """(cluster, n, p0..): members of each cluster and how many have each bit, in one aggregate."""
-    return coded.groupBy("cluster").agg(F.count("*").alias("n"), *[F.sum(F.shiftright("code", b).bitwiseAND(F.lit(1))).alias(f"p{b}") for b in range(n_bits)])
+from phrasecat.operators.bits import bit_counts, to_clusters
+from phrasecat.sources.io import settle
 
 
 def points(coded: DataFrame, n_bits: int = 32) -> DataFrame:
@@ -23,17 +16,11 @@ def points(coded: DataFrame, n_bits: int = 32) -> DataFrame:
     Distances depend on the code alone, so they are found once per (code, cluster) and joined back.  A singleton scores 0;
     with one cluster b and s are null.
     """
-    counts = bit_counts(coded, n_bits)
-    if counts.limit(MOST_CLUSTERS + 1).count() > MOST_CLUSTERS:
-        raise ValueError("too many clusters for exact silhouettes: cut at a larger distance")
-    each = coded.select("code", "cluster").distinct()
-    other = counts.withColumnRenamed("cluster", "to")
-    ones = reduce(Column.__add__, [F.when(F.shiftright("code", b).bitwiseAND(F.lit(1)) == 1, F.col("n") - F.col(f"p{b}")).otherwise(F.col(f"p{b}")) for b in range(n_bits)])
-    dist = each.crossJoin(F.broadcast(other)).select("code", "cluster", "to", "n", ones.alias("total"))
-    own, mean = F.col("to") == F.col("cluster"), F.col("total") / F.col("n")
-    g = dist.groupBy("code", "cluster").agg(
-        F.max(F.when(own & (F.col("n") > 1), F.col("total") / (F.col("n") - 1))).alias("a"), F.max(F.when(own, F.col("n"))).alias("n"), F.min(F.when(~own, mean)).alias("b")
-    )
+    each = settle(coded.groupBy("code", "cluster").agg(F.count("*").alias("weight")), "points")
+    far = to_clusters(each, settle(bit_counts(each, n_bits, "weight"), "bits"), n_bits)
+    kind = dict(coded.dtypes)["cluster"]
+    a = F.when(F.col("n") > 1, F.col("own") / (F.col("n") - 1))
+    g = far.select("code", F.col("cluster").cast(kind).alias("cluster"), "n", a.alias("a"), F.col("distance").alias("b"))
     s = F.when(F.col("b").isNull(), None).when(F.col("n") == 1, 0.0).when(F.greatest("a", "b") == 0, 0.0).otherwise((F.col("b") - F.col("a")) / F.greatest("a", "b"))
     return coded.select("doc_id", "code", "cluster").join(g.withColumn("s", s), ["code", "cluster"]).select("doc_id", "cluster", "a", "b", "s")
 

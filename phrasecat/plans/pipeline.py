@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from phrasecat.baselines import ablations
 from phrasecat.operators import categorize, hac, intradoc, phraserank, silhouette, simhash, wordrank
+from phrasecat.operators.bits import bit_counts, to_clusters
 from phrasecat.operators.intradoc import DelimiterSpec
 from phrasecat.sources.io import save_stage, settle
 from phrasecat.topicmodel import gibbs
@@ -38,12 +39,13 @@ class PipelineSpec:
     hash: str = "xxhash64"
     feature_unit: str = "phrase"  # or word
     tf_weight: bool = False
-    linkage: str = "average"
+    linkage: str = "average"  # average, complete, single; sampled-average and sampled-complete are approximate, for any number of codes
     cut: float = 0.37
     density_threshold: float = 0.25
     top_k: int = 5
     freq_unit: str = "documents"
-    max_codes: int = hac.MAX_CODES
+    max_codes: int = hac.MAX_CODES  # an exact dendrogram refuses more
+    sample: int = hac.SAMPLE  # codes of the sampled linkages' dendrograms
 
     def with_(self, **changes) -> PipelineSpec:
         return replace(self, **changes)
@@ -110,12 +112,12 @@ def code_features(features: DataFrame, spec: PipelineSpec) -> DataFrame:
 
 
 def clusters_of(codes: DataFrame, spec: PipelineSpec) -> DataFrame:
-    """(code, cluster) at the cut; single linkage is distributed, the others exact up to max_codes and sampled beyond."""
+    """(code, cluster) at the cut, by the linkage that is named; none is replaced by another because of size."""
     hist = settle(simhash.histogram(codes), "codes")
     if spec.linkage == "single":
         return hac.single_link_components(hist, spec.cut, spec.n_bits)
-    if hist.limit(spec.max_codes + 1).count() > spec.max_codes:
-        return hac.sampled_clusters(hist, spec.cut, spec.linkage, spec.n_bits, spec.max_codes)
+    if spec.linkage.startswith("sampled-"):
+        return hac.sampled_clusters(hist, spec.cut, spec.linkage.removeprefix("sampled-"), spec.n_bits, spec.sample)
     return hac.cut_distance(hist, settle(hac.dendrogram(hist, spec.linkage, spec.n_bits, spec.max_codes), "dendrogram"), spec.cut)
 
 
@@ -154,7 +156,7 @@ class PhraseCategorizerModel(Model):
     def __init__(self, spec: PipelineSpec, result: Result):
         super().__init__()
         self.spec, self.result = spec, result
-        protos = result.assigned.groupBy("cluster").agg(F.count("*").alias("n"), *[F.sum(F.shiftright("code", b).bitwiseAND(F.lit(1))).alias(f"p{b}") for b in range(spec.n_bits)])
+        protos = bit_counts(result.assigned, spec.n_bits)
         self.prototypes = settle(protos, "prototypes")
 
     def codes(self, dataset: DataFrame) -> DataFrame:
@@ -173,13 +175,12 @@ class PhraseCategorizerModel(Model):
         kind = F.when(F.col("is_categorical"), "category").otherwise("topic")
         labels = F.when(F.col("is_categorical"), F.array(F.concat(F.lit("cluster "), F.col("cluster").cast("string")))).otherwise(F.transform("top_phrases", lambda x: x["phrase"]))
         named = self.result.report.select("cluster", kind.alias("kind"), labels.alias("labels"))
-        return near.join(F.broadcast(named), "cluster").select("doc_id", "code", "cluster", "distance", "kind", "labels")
+        return near.join(named, "cluster").select("doc_id", "code", "cluster", "distance", "kind", "labels")
 
 
 def nearest(coded: DataFrame, prototypes: DataFrame, n_bits: int) -> DataFrame:
-    """(doc_id, code, cluster, distance): bit-frequency prototypes are few numbers a cluster and go to every task."""
-    far = F.lit(0)
-    for b in range(n_bits):
-        far = far + F.when(F.shiftright("code", b).bitwiseAND(F.lit(1)) == 1, F.col("n") - F.col(f"p{b}")).otherwise(F.col(f"p{b}"))
-    each = coded.select("doc_id", "code").crossJoin(F.broadcast(prototypes)).select("doc_id", "code", (far / F.col("n") / n_bits).alias("distance"), "cluster")
-    return each.groupBy("doc_id", "code").agg(F.min(F.struct("distance", "cluster")).alias("m")).select("doc_id", "code", F.col("m.cluster").alias("cluster"), F.col("m.distance").alias("distance"))
+    """(doc_id, code, cluster, distance): the cluster of least mean distance, found once per code."""
+    each = coded.select("code").distinct().withColumn("cluster", F.lit(None).cast("long"))
+    kind = dict(prototypes.dtypes)["cluster"]
+    far = to_clusters(each, prototypes, n_bits).select("code", F.col("near").cast(kind).alias("cluster"), (F.col("distance") / n_bits).alias("distance"))
+    return coded.select("doc_id", "code").join(far, "code").select("doc_id", "code", "cluster", "distance")
