@@ -2,15 +2,26 @@
 
 The co-appearance graph is B'B without its diagonal, where B is the bag of words: a step is a sum per document and a sum per
 word, linear in the bag, and no edge is ever made.  The explicit graph exists for small corpora and as a check.
+
+The bag is packed once, a row per document; a step sends the scores (one number per topic and word, of a checked number) to the
+tasks, which sum inside their documents and return one partial sum per word: the bag never moves.  Vocabularies beyond the
+bound take the same steps as joins and sums of tables.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from phrasecat.sources.io import settle
+from phrasecat.sources.io import drop_settled, settle
+
+#: Scores (topics x words) that the driver holds and every task gets, 8 bytes each.
+MAX_SCORES = 8_000_000
 
 
 def placed(bag: DataFrame, doc_topic: DataFrame, p_topic: DataFrame, cooc: str = "documents") -> DataFrame:
@@ -57,13 +68,15 @@ def _step(flow: DataFrame, p: DataFrame, score: DataFrame, out: DataFrame, dampi
 def _iterate(p, out, flow_of, damping, iters, tol, dangling) -> tuple[DataFrame, list[float]]:
     """Each step's scores are settled: a step reads them twice, so an unsettled chain would double with every step."""
     score, trace = p.select("topic", "word", F.col("p").alias("s")), []
-    for _ in range(iters):
+    for t in range(iters):
         new = settle(_step(flow_of(score), p, score, out, damping, dangling), "rank")
         if tol is not None:
             moved = new.join(score.withColumnRenamed("s", "old"), ["topic", "word"]).agg(F.sum(F.abs(F.col("s") - F.col("old")))).first()[0] or 0.0
             trace.append(moved)
             if moved < tol:
                 return new, trace
+        if t:
+            drop_settled(score)
         score = new
     return score, trace
 
@@ -80,13 +93,79 @@ def rank_explicit(graph: DataFrame, p_topic: DataFrame, damping: float = 0.85, i
     return _iterate(p, out, flow, damping, iters, tol, dangling)[0].withColumnRenamed("s", "score")
 
 
+def packed(rows: DataFrame, ids: DataFrame) -> DataFrame:
+    """(m, ids, xs): the placed bag as one row per document and topic, words by their place in the score vector."""
+    each = rows.join(ids, ["topic", "word"]).groupBy("doc_id", "topic").agg(F.first("m").alias("m"), F.collect_list(F.struct("id", "x")).alias("c"))
+    return each.select("m", F.col("c.id").alias("ids"), F.col("c.x").alias("xs"))
+
+
+def _flow(rows: DataFrame, q: np.ndarray | None, size: int) -> np.ndarray:
+    """For every score: the sum over documents of m x (sum of the document's x q, without the word itself); q of ones if None."""
+    sent = None if q is None else rows.sparkSession.sparkContext.broadcast(q)
+    schema = pa.schema([("id", pa.int32()), ("got", pa.float64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got, some = np.zeros(size), False
+        for batch in batches:
+            m, ids, xs = batch.column(0).to_numpy(), batch.column(1), batch.column(2)
+            at = ids.offsets.to_numpy().astype(np.int64)
+            i, x = ids.flatten().to_numpy(), xs.flatten().to_numpy()
+            if not len(i):
+                continue
+            at, n = at[:-1] - at[0], np.diff(at)
+            e = x if sent is None else x * sent.value[i]
+            d = np.repeat(np.add.reduceat(e, at), n)
+            got += np.bincount(i, np.repeat(m, n) * x * (d - e), size)
+            some = True
+        if some:
+            keep = np.flatnonzero(got)
+            yield pa.RecordBatch.from_arrays([pa.array(keep.astype(np.int32)), pa.array(got[keep])], schema=schema)
+
+    sums = rows.mapInArrow(run, "id int, got double").groupBy("id").agg(F.sum("got").alias("got")).toArrow()
+    out = np.zeros(size)
+    out[sums["id"].to_numpy()] = sums["got"].to_numpy()
+    if sent is not None:
+        sent.destroy()
+    return out
+
+
 def rank_implicit(
     bag: DataFrame, doc_topic: DataFrame, p_topic: DataFrame, damping: float = 0.85, iters: int = 100, tol: float | None = None, cooc: str = "documents", dangling: str = "leak", trace: list | None = None
 ) -> DataFrame:
     """(topic, word, score): the same walk without edges, two sums a step over the bag."""
-    rows = settle(placed(bag, doc_topic, p_topic, cooc).repartition("doc_id", "topic"), "bag")
-    out = settle(out_weight(rows), "out")
+    spark = bag.sparkSession
     p = settle(_restart(p_topic), "restart")
+    rows = placed(bag, doc_topic, p_topic, cooc)
+    if p.limit(MAX_SCORES + 1).count() > MAX_SCORES:
+        return _rank_by_tables(rows, p, damping, iters, tol, dangling, trace)
+    table = p.orderBy("topic", "word").toArrow()  # at most MAX_SCORES rows
+    topic, start = table["topic"].to_numpy(), table["p"].to_numpy()
+    size = len(start)
+    if not size:
+        return p.select("topic", "word", F.col("p").alias("score"))
+    ids = spark.createDataFrame(pa.table({"topic": table["topic"], "word": table["word"], "id": pa.array(np.arange(size, dtype=np.int32))}))
+    docs = settle(packed(rows, ids), "packed-bag")
+    out = _flow(docs, None, size)
+    which, score = np.unique(topic, return_inverse=True)[1], start.copy()
+    for _ in range(iters):
+        got = _flow(docs, np.divide(score, out, out=np.zeros(size), where=out > 0), size)
+        if dangling == "redistribute":
+            got += np.bincount(which, np.where(out > 0, 0, score))[which] * start
+        new = damping * got + (1 - damping) * start
+        moved, score = float(np.abs(new - score).sum()), new
+        if tol is not None:
+            if trace is not None:
+                trace.append(moved)
+            if moved < tol:
+                break
+    drop_settled(docs)
+    return settle(spark.createDataFrame(pa.table({"topic": table["topic"], "word": table["word"], "score": pa.array(score)})), "word-rank")
+
+
+def _rank_by_tables(rows: DataFrame, p: DataFrame, damping: float, iters: int, tol: float | None, dangling: str, trace: list | None) -> DataFrame:
+    """The same steps as joins, for vocabularies of any size."""
+    rows = settle(rows, "bag")
+    out = settle(out_weight(rows), "out")
 
     def flow(score: DataFrame) -> DataFrame:
         q = score.join(out.filter("out > 0"), ["topic", "word"]).select("topic", "word", (F.col("s") / F.col("out")).alias("q"))

@@ -40,15 +40,19 @@ def as_corpus(df: DataFrame, id_col: str, text_col: str, label_col: str | None =
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share (spark.checkpoint.dir); set only where it is unset."""
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    """The folder that driver and executors share (spark.checkpoint.dir); one of this machine only where all runs in this process."""
+    sc = spark.sparkContext
+    base = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        found = sc._jsc.sc().getCheckpointDir()
+        if found.isDefined():
+            return found.get().rstrip("/")
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         import tempfile
 
-        found = spark.sparkContext._jsc.sc().getCheckpointDir()
-        base = found.get() if found.isDefined() else tempfile.mkdtemp(prefix="phrasecat-")
-        if not found.isDefined():
-            spark.sparkContext.setCheckpointDir(base)
+        base = tempfile.mkdtemp(prefix="phrasecat-")
+        sc.setCheckpointDir(base)
     return base.rstrip("/")
 
 
@@ -59,7 +63,18 @@ def settle(df: DataFrame, label: str = "state") -> DataFrame:
     df.write.parquet(where)
     path = spark._jvm.org.apache.hadoop.fs.Path(where)
     path.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(path)
-    return spark.read.schema(df.schema).parquet(where)
+    out = spark.read.schema(df.schema).parquet(where)
+    out._settled_at = where
+    return out
+
+
+def drop_settled(*frames: DataFrame | None) -> None:
+    """Deletes the tables behind frames that ``settle`` returned, once nothing reads them any more: a loop keeps its last rounds only."""
+    for df in frames:
+        if df is not None and (where := getattr(df, "_settled_at", None)):
+            spark = df.sparkSession
+            path = spark._jvm.org.apache.hadoop.fs.Path(where)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def save_stage(df: DataFrame, base: str, stage: str, version: str, partition_by: list[str] | None = None) -> str:
