@@ -95,7 +95,7 @@ def rank_explicit(graph: DataFrame, p_topic: DataFrame, damping: float = 0.85, i
 
 def packed(rows: DataFrame, ids: DataFrame) -> DataFrame:
     """(m, ids, xs): the placed bag as one row per document and topic, words by their place in the score vector."""
-    each = rows.join(ids, ["topic", "word"]).groupBy("doc_id", "topic").agg(F.first("m").alias("m"), F.collect_list(F.struct("id", "x")).alias("c"))
+    each = rows.join(ids, ["topic", "word"]).groupBy("doc_id", "topic").agg(F.first("m").alias("m"), F.array_sort(F.collect_list(F.struct("id", "x"))).alias("c"))
     return each.select("m", F.col("c.id").alias("ids"), F.col("c.x").alias("xs"))
 
 

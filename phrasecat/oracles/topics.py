@@ -111,18 +111,18 @@ def em_trace(spark, sf_dir):
 
 @query()
 def gibbs_blocked_topics(spark, sf_dir):
-    return gibbs.fit_blocked(bag(spark, sf_dir), SPEC, 6, 3)[1]
+    return gibbs.fit_blocked(bag(spark, sf_dir), SPEC, 100, 50)[1]
 
 
 @query()
 def gibbs_collapsed_topics(spark, sf_dir):
-    words = M.bag(intradoc.candidates(corpora.tickets(spark, sf_dir)))
-    return gibbs.fit_collapsed(words, SPEC, 4, 2)
+    words = settle(M.bag(intradoc.candidates(corpora.tickets(spark, sf_dir))), "bag")
+    return gibbs.fit_collapsed(words, SPEC, 20, 10)[1]
 
 
 @query()
 def gibbs_stale_topics(spark, sf_dir):
-    return gibbs.fit_stale(M.bag(intradoc.candidates(corpora.tickets(spark, sf_dir))), SPEC, 2, 1)
+    return gibbs.fit_stale(settle(M.bag(intradoc.candidates(corpora.tickets(spark, sf_dir))), "bag"), SPEC, 10)[1]
 
 
 @query()

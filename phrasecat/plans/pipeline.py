@@ -73,11 +73,9 @@ def fit_topics(bag: DataFrame, spec: PipelineSpec) -> tuple[M.State, DataFrame,
         return state, M.doc_topics(bag, state, t), trace
     if spec.engine == "blocked":
         return gibbs.fit_blocked(bag, t, spec.sweeps, spec.burn_in)
-    fit = gibbs.fit_collapsed(bag, t, spec.sweeps, spec.burn_in) if spec.engine == "collapsed" else gibbs.fit_stale(bag, t, max(1, spec.sweeps // 2))
-    shares = settle(fit, "topics")
-    hard = shares.groupBy("doc_id").agg(F.max(F.struct("prob", (-F.col("topic")).alias("neg"))).alias("m")).select("doc_id", (-F.col("m.neg")).alias("topic"))
-    state, _ = M.em_step(bag, M.start(bag, t, hard), t)
-    return state, shares, []
+    if spec.engine == "collapsed":
+        return gibbs.fit_collapsed(bag, t, spec.sweeps, spec.burn_in)
+    return gibbs.fit_stale(bag, t, max(1, spec.sweeps // 2))
 
 
 def hardened(doc_topic: DataFrame) -> DataFrame:

@@ -1,7 +1,7 @@
 """Gibbs sampling of the topic model: blocked (scalable), collapsed (sequential reference), stale-count (approximate).
 
-All draws of the Spark samplers are functions of (seed, sweep, key), so results do not depend on partitioning and a
-retried task draws the same values again.
+All draws are functions of (seed, sweep, key), so results do not depend on partitioning and a retried task draws the same
+values again.  Every sampler returns the counts its own chain ended with or averaged, Pr(z|d), and its trace.
 """
 
 from __future__ import annotations
@@ -9,17 +9,21 @@ from __future__ import annotations
 from collections.abc import Iterator
 from functools import reduce
 
+import zlib
+
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from phrasecat.sources.io import settle
+from phrasecat.sources.io import drop_settled, settle
 from phrasecat.topicmodel import model as M
 
 #: Greatest number of tokens that one task may hold for the sequential sampler.
 MAX_LOCAL_TOKENS = 5_000_000
+#: Parameters (words x topics and jargon) that the driver holds and every task gets, 8 bytes each.
+MAX_CELLS = 8_000_000
 
 
 def spread(x: np.ndarray) -> np.ndarray:
@@ -119,15 +123,137 @@ def _draw_counts(cells: DataFrame, p1: float, spec: M.TopicSpec, sweep: int) ->
     return cells.select(*given).mapInArrow(run, "word string, " + ", ".join(f"{c} double" for c in out))
 
 
-def fit_blocked(words: DataFrame, spec: M.TopicSpec, sweeps: int = 100, burn_in: int = 50, topics: DataFrame | None = None) -> tuple[M.State, DataFrame, list[float]]:
+def packed(words: DataFrame, ids: DataFrame) -> DataFrame:
+    """(doc_id, key, ids, ns): the bag as one row per document, with words by number and a hash of the id for its draws."""
+    each = words.join(ids, "word").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("id", "n"))).alias("c"))
+    return each.select("doc_id", F.xxhash64("doc_id").alias("key"), F.col("c.id").alias("ids"), F.transform("c", lambda x: x["n"].cast("double")).alias("ns"))
+
+
+def numbered(words: DataFrame) -> tuple[pa.Array, DataFrame]:
+    """The vocabulary in order, and (word, id); the caller has checked its size."""
+    vocab = words.select("word").distinct().orderBy("word").toArrow()["word"].combine_chunks()
+    table = pa.table({"word": vocab, "id": pa.array(np.arange(len(vocab), dtype=np.int32))})
+    return vocab, words.sparkSession.createDataFrame(table, "word string, id int")
+
+
+def state_of(spark: SparkSession, vocab: pa.Array, c: np.ndarray, b: np.ndarray, docs_in: np.ndarray, weights: DataFrame) -> M.State:
+    """Counts held by the driver as a State."""
+    words = spark.createDataFrame(pa.table({"word": vocab, **{f"c{k}": pa.array(x) for k, x in enumerate(c)}, "b": pa.array(b)}))
+    return M.State(settle(words, "counts"), weights, list(map(float, docs_in)), list(map(float, c.sum(1))), float(b.sum()), len(vocab))
+
+
+def _documents(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Word ids and counts of a batch of packed documents, end to end, where each begins, and how many it has."""
+    ids, ns = batch.column("ids"), batch.column("ns")
+    at = ids.offsets.to_numpy().astype(np.int64)
+    return ids.flatten().to_numpy(), ns.flatten().to_numpy(), at[:-1] - at[0], np.diff(at)
+
+
+def _log_posterior(batch: pa.RecordBatch, mix: np.ndarray, t: np.ndarray) -> np.ndarray:
+    """(documents, topics): log tau + log probability of the words, the switch summed out."""
+    i, n, at, _ = _documents(batch)
+    return np.column_stack([np.add.reduceat(n * column[i], at) for column in mix]) + t
+
+
+def fit_blocked(words: DataFrame, spec: M.TopicSpec, sweeps: int = 100, burn_in: int = 50, topics: DataFrame | None = None, thin: int = 5) -> tuple[M.State, DataFrame, list[float]]:
     """Exact MCMC in which documents are independent given the drawn parameters.
 
-    State between sweeps: a topic per document and counts per (word, topic), settled in the shared folder.  Returns the last state,
-    Pr(z|d) averaged over the kept sweeps (doc_id, topic, prob), and the log likelihood of every sweep.
+    The bag is packed once; a sweep sends the drawn parameters to the tasks, which draw each document's topic and return token
+    counts per (topic, word).  Returns counts averaged over the sweeps after burn-in, Pr(z|d) averaged over every ``thin``-th of
+    them (doc_id, topic, prob), and the log likelihood of every sweep.  Parameters beyond MAX_CELLS take the same
+    steps as joins and sums of tables.
     """
+    spark, K = words.sparkSession, spec.num_topics
+    words = settle(words.select("doc_id", "word", "n"), "bag")
+    if words.select("word").distinct().limit(MAX_CELLS // (K + 1) + 1).count() * (K + 1) > MAX_CELLS:
+        return _blocked_by_tables(words, spec, sweeps, burn_in, topics, thin)
+    vocab, ids = numbered(words)
+    V, rng = len(vocab), np.random.default_rng(spec.seed)
+    docs = settle(packed(words, ids), "packed-bag")
+    kind = dict(words.dtypes)["doc_id"]
+    first = (topics if topics is not None else M.init_topics(words, spec)).select("doc_id", "topic")
+    cells = words.join(first, "doc_id").join(ids, "word").groupBy("topic", "id").agg(F.sum("n").alias("n")).toArrow()
+    N = np.zeros((K, V))
+    N[cells["topic"].to_numpy(), cells["id"].to_numpy()] = cells["n"].to_numpy()
+    m = np.zeros(K)
+    for row in first.groupBy("topic").count().collect():  # at most K rows
+        m[row["topic"]] = row["count"]
+    c = N * (0.5 if spec.switch else 1.0)
+    b = (N - c).sum(0)
+    trace, kept, sums, shares = [], 0, [np.zeros((K, V)), np.zeros(V), np.zeros(K)], None
+    schema, out_ddl = pa.schema([("cell", pa.int64()), ("n", pa.float64())]), f"doc_id {kind}, " + ", ".join(f"r{k} double" for k in spec.ks)
+    for sweep in range(sweeps):
+        phi = rng.standard_gamma(c + spec.beta).clip(1e-300)
+        phi /= phi.sum(1, keepdims=True)
+        background = rng.standard_gamma(b + spec.beta).clip(1e-300)
+        background /= background.sum()
+        t = np.log(rng.dirichlet(m + spec.alpha).clip(1e-300))
+        p1 = float(rng.beta(spec.gamma + c.sum(), spec.gamma + b.sum())) if spec.switch else 1.0
+        sent = spark.sparkContext.broadcast((np.log(phi * p1 + background * (1 - p1)), t))
+
+        def draw(batches: Iterator[pa.RecordBatch], sent=sent, sweep=sweep) -> Iterator[pa.RecordBatch]:
+            mix, t = sent.value
+            got, some, extra = np.zeros(K * V), False, np.zeros(K + 1)
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                joint = _log_posterior(batch, mix, t)
+                top = joint.max(1)
+                extra[K] += float((top + np.log(np.exp(joint - top[:, None]).sum(1))).sum())
+                with np.errstate(over="ignore"):
+                    key = spread(batch.column("key").to_numpy().astype(np.uint64) + np.uint64(spec.seed) * np.uint64(1_000_003) + np.uint64(sweep) * np.uint64(8191))
+                z = (joint - np.log(-np.log(np.column_stack([uniform(key, k) for k in range(K)])))).argmax(1)
+                i, n, _, many = _documents(batch)
+                got += np.bincount(np.repeat(z, many) * V + i, n, K * V)
+                extra[:K] += np.bincount(z, minlength=K)
+                some = True
+            if some:
+                full = np.r_[got, extra]
+                at = np.flatnonzero(full)
+                yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(full[at])], schema=schema)
+
+        summed = docs.mapInArrow(draw, "cell long, n double").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+        full = np.zeros(K * V + K + 1)
+        full[summed["cell"].to_numpy()] = summed["n"].to_numpy()
+        N, m = full[: K * V].reshape(K, V), full[K * V : K * V + K]
+        trace.append(float(full[-1]))
+        if spec.switch:
+            c = rng.binomial(np.rint(N).astype(np.int64), np.clip(phi * p1 / (phi * p1 + background * (1 - p1)), 0, 1)).astype(float)
+            b = (N - c).sum(0)
+        else:
+            c = N
+        if sweep >= min(burn_in, sweeps - 1):
+            kept += 1
+            for total, x in zip(sums, (c, b, m), strict=True):
+                total += x
+            if kept % thin == 1 or thin == 1:
+
+                def posterior(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
+                    mix, t = sent.value
+                    for batch in batches:
+                        if batch.num_rows:
+                            joint = _log_posterior(batch, mix, t)
+                            r = np.exp(joint - joint.max(1, keepdims=True))
+                            r /= r.sum(1, keepdims=True)
+                            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *map(pa.array, r.T.copy())], names=["doc_id", *(f"r{k}" for k in range(K))])
+
+                now = settle(docs.mapInArrow(posterior, out_ddl), "kept")
+                shares = now if shares is None else shares.unionByName(now)
+        sent.destroy()
+    if shares is None:
+        shares = M.one_hot(first, spec)
+        sums, kept = [c, b, m], 1
+    averaged = settle(shares.groupBy("doc_id").agg(*[F.avg(f"r{k}").alias(f"r{k}") for k in spec.ks]), "topics")
+    drop_settled(docs)
+    s = state_of(spark, vocab, *[x / kept for x in sums], averaged)
+    return s, M.long_topics(averaged, spec, "posterior"), trace
+
+
+def _blocked_by_tables(words: DataFrame, spec: M.TopicSpec, sweeps: int, burn_in: int, topics: DataFrame | None, thin: int) -> tuple[M.State, DataFrame, list[float]]:
+    """The same chain with parameters and counts as tables, for vocabularies of any size."""
     rng = np.random.default_rng(spec.seed)
-    words = settle(words.repartition("doc_id"), "bag")
-    s, trace, kept = M.start(words, spec, topics), [], None
+    s, trace, kept, totals = M.start(words, spec, topics), [], None, None
+    cells = [*(f"c{k}" for k in spec.ks), "b"]
     for sweep in range(sweeps):
         drawn = settle(_draw_phi(s.words, spec, sweep))
         sums = drawn.agg(*[F.sum(c).alias(c) for c in drawn.columns[1:]]).first()
@@ -139,16 +265,24 @@ def fit_blocked(words: DataFrame, spec: M.TopicSpec, sweeps: int = 100, burn_in:
         post = settle(post.withColumn("topic", chosen), "topics")
         trace.append(float(post.agg(F.sum("ll")).first()[0] or 0.0))
         weights = M.one_hot(post, spec)
+        old = s.words
         s = M.summed(settle(_draw_counts(M.word_totals(words, weights, spec).join(phi, "word"), p1, spec, sweep)), weights, spec)
-        if sweep >= burn_in:
-            now = post.select("doc_id", *[F.col(f"r{k}") for k in spec.ks])
-            kept = now if kept is None else kept.unionByName(now).groupBy("doc_id").agg(*[F.sum(f"r{k}").alias(f"r{k}") for k in spec.ks])
-            kept = settle(kept, "kept") if (sweep - burn_in) % 5 == 4 else kept
+        if sweep >= min(burn_in, sweeps - 1):
+            counted = s.words if totals is None else totals.unionByName(s.words).groupBy("word").agg(*[F.sum(c).alias(c) for c in cells])
+            before, totals = totals, settle(counted, "kept-counts")
+            drop_settled(before)
+            if (sweep - min(burn_in, sweeps - 1)) % thin == 0:
+                now = post.select("doc_id", *[F.col(f"r{k}") for k in spec.ks], F.lit(1).alias("times"))
+                both = now if kept is None else kept.unionByName(now).groupBy("doc_id").agg(*[F.sum(f"r{k}").alias(f"r{k}") for k in spec.ks], F.sum("times").alias("times"))
+                before, kept = kept, settle(both, "kept")
+                drop_settled(before)
+        drop_settled(drawn, old)
     if kept is None:
-        kept = s.weights
-    total = reduce(Column.__add__, [F.col(f"r{k}") for k in spec.ks])
-    averaged = kept.select("doc_id", *[(F.col(f"r{k}") / total).alias(f"r{k}") for k in spec.ks])
-    return s, M.long_topics(averaged, spec, "posterior"), trace
+        return s, M.long_topics(s.weights, spec, "posterior"), trace
+    averaged = settle(kept.select("doc_id", *[(F.col(f"r{k}") / F.col("times")).alias(f"r{k}") for k in spec.ks]), "topics")
+    times = sweeps - min(burn_in, sweeps - 1)
+    means = settle(totals.select("word", *[(F.col(c) / times).alias(c) for c in cells]), "counts")
+    return M.summed(means, averaged, spec), M.long_topics(averaged, spec, "posterior"), trace
 
 
 def _gumbel(seed: int, sweep: int, k: int) -> Column:
@@ -160,11 +294,11 @@ def _gumbel(seed: int, sweep: int, k: int) -> Column:
 class Chain:
     """Collapsed sampler over documents in memory: token switches and document topics, counts kept up to date."""
 
-    def __init__(self, docs: list[np.ndarray], vocabulary: int, spec: M.TopicSpec, rng: np.random.Generator, base: tuple | None = None, z: list[int] | None = None):
+    def __init__(self, docs: list[np.ndarray], vocabulary: int, spec: M.TopicSpec, rng: np.random.Generator, base: tuple | None = None, z: list[int] | None = None, y: list[np.ndarray] | None = None):
         self.docs, self.v, self.s, self.rng = docs, vocabulary, spec, rng
         k = spec.num_topics
         self.z = rng.integers(k, size=len(docs)) if z is None else np.array(z)
-        self.y = [rng.integers(2, size=len(d)) if spec.switch else np.ones(len(d), int) for d in docs]
+        self.y = [x.copy() for x in y] if y is not None else [rng.integers(2, size=len(d)) if spec.switch else np.ones(len(d), int) for d in docs]
         # counts of other partitions, held fixed during a round
         self.m, self.c, self.b = (x.astype(float).copy() for x in base) if base else (np.zeros(k), np.zeros((k, vocabulary)), np.zeros(vocabulary))
         for i in range(len(docs)):
@@ -225,8 +359,8 @@ def _local(pdf: pd.DataFrame) -> tuple[list, list[str], list[np.ndarray]]:
     return list(docs.groups), vocab, [np.repeat(g.word.map(at).to_numpy(), g.n.to_numpy()) for _, g in docs]
 
 
-def fit_collapsed(words: DataFrame, spec: M.TopicSpec, sweeps: int = 100, burn_in: int = 50) -> DataFrame:
-    """(doc_id, topic, prob): the sequential sampler in one task, for corpora of at most MAX_LOCAL_TOKENS tokens."""
+def fit_collapsed(words: DataFrame, spec: M.TopicSpec, sweeps: int = 100, burn_in: int = 50) -> tuple[M.State, DataFrame, list[float]]:
+    """The sequential sampler in one task, for corpora of at most MAX_LOCAL_TOKENS tokens: counts averaged after burn-in, Pr(z|d), no trace."""
     tokens = words.agg(F.sum("n")).first()[0] or 0
     if tokens > MAX_LOCAL_TOKENS:
         raise ValueError(f"{tokens} tokens are too many for one task; use fit_blocked")
@@ -236,72 +370,104 @@ def fit_collapsed(words: DataFrame, spec: M.TopicSpec, sweeps: int = 100, burn_i
         if not frames:
             return
         ids, vocab, docs = _local(pd.concat(frames))
-        chain = Chain(docs, len(vocab), spec, np.random.default_rng(spec.seed))
-        seen = np.zeros((len(docs), spec.num_topics))
+        chain, K = Chain(docs, len(vocab), spec, np.random.default_rng(spec.seed)), spec.num_topics
+        seen, c, b, kept = np.zeros((len(docs), K)), np.zeros((K, len(vocab))), np.zeros(len(vocab)), 0
         for t in range(sweeps):
             chain.sweep()
             if t >= min(burn_in, sweeps - 1):
                 seen[np.arange(len(docs)), chain.z] += 1
-        prob = seen / seen.sum(1, keepdims=True)
-        yield pd.DataFrame({"doc_id": np.repeat(ids, spec.num_topics), "topic": np.tile(np.arange(spec.num_topics), len(ids)).astype("int32"), "prob": prob.ravel()})
+                c, b, kept = c + chain.c, b + chain.b, kept + 1
+        topics = np.tile(np.arange(K), len(ids)).astype("int32")
+        yield pd.DataFrame({"doc_id": np.repeat(ids, K), "word": None, "topic": topics, "value": (seen / kept).ravel()})
+        counts = np.vstack([c, b]) / kept
+        yield pd.DataFrame({"doc_id": None, "word": np.tile(vocab, K + 1), "topic": np.repeat(np.arange(K + 1), len(vocab)).astype("int32"), "value": counts.ravel()})
 
     kind = dict(words.dtypes)["doc_id"]
-    return words.select("doc_id", "word", "n").coalesce(1).mapInPandas(run, f"doc_id {kind}, topic int, prob double")
+    out = settle(words.select("doc_id", "word", "n").coalesce(1).mapInPandas(run, f"doc_id {kind}, word string, topic int, value double"), "collapsed")
+    shares = out.filter("word IS NULL").select("doc_id", "topic", F.col("value").alias("prob"))
+    cell = lambda k: F.sum(F.when(F.col("topic") == k, F.col("value")).otherwise(0.0))
+    counts = out.filter("word IS NOT NULL").groupBy("word").agg(*[cell(k).alias(f"c{k}") for k in spec.ks], cell(spec.num_topics).alias("b"))
+    return M.summed(settle(counts, "counts"), M.wide_topics(shares, spec), spec), shares, []
 
 
-def fit_stale(words: DataFrame, spec: M.TopicSpec, rounds: int = 10, local_sweeps: int = 2, parts: int = 8, max_cells: int = 20_000_000) -> DataFrame:
-    """(doc_id, topic, prob): partitions sweep on their own against the counts of the last round, which are then merged.
+def fit_stale(words: DataFrame, spec: M.TopicSpec, rounds: int = 50, local_sweeps: int = 2, parts: int = 8) -> tuple[M.State, DataFrame, list[float]]:
+    """Partitions sweep on their own against the counts of the last round, which are then merged.  Approximate.
 
-    Approximate.  The counts are sent to the tasks, so topics x words is checked against ``max_cells``.
+    A document carries its topic and, for each word, how many of its tokens are topic words, so switches are learnt from round to
+    round; the merged counts per (topic, word) and of jargon are exact sums of those.  They are sent to the tasks, so
+    their number is checked against MAX_CELLS.  Returns counts and Pr(z|d) averaged over the second half of the rounds.
     """
-    spark = words.sparkSession
+    spark, K = words.sparkSession, spec.num_topics
     kind = dict(words.dtypes)["doc_id"]
-    vocab = words.select("word").distinct()
-    if vocab.count() * spec.num_topics > max_cells:
+    if words.select("word").distinct().limit(MAX_CELLS // (K + 1) + 1).count() * (K + 1) > MAX_CELLS:
         raise ValueError("the counts are too large to send to every task; use fit_blocked")
-    names = sorted(r.word for r in vocab.toLocalIterator())
-    bag = settle(words.select("doc_id", "word", "n").repartition(parts, "doc_id"), "bag")
-    topics = settle(M.init_topics(bag, spec), "stale")
-    for round_ in range(rounds):
-        cells = bag.join(topics, "doc_id").groupBy("topic", "word").agg((F.sum("n") * (0.5 if spec.switch else 1.0)).alias("n")).toPandas()
-        at = {w: i for i, w in enumerate(names)}
-        c = np.zeros((spec.num_topics, len(names)))
-        c[cells.topic.to_numpy(), cells.word.map(at).to_numpy()] = cells.n
-        m = np.zeros(spec.num_topics)
-        for row in topics.groupBy("topic").count().collect():  # at most K rows
+    vocab, ids = numbered(words)
+    V = len(vocab)
+    half = F.expr("transform(ns, (n, i) -> cast(pmod(xxhash64(key, i), cast(n AS bigint) + 1) AS double))") if spec.switch else F.col("ns")
+    docs = packed(words, ids).join(M.init_topics(words, spec), "doc_id").select("doc_id", "key", "topic", "ids", "ns", half.alias("ys"))
+    docs = settle(docs.repartition(parts, "doc_id"), "stale")
+
+    def counts_of(docs: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        each = docs.select("topic", F.explode(F.arrays_zip("ids", "ns", "ys")).alias("x"))
+        cells = each.groupBy("topic", "x.ids").agg(F.sum("x.ys").alias("c"), F.sum(F.col("x.ns") - F.col("x.ys")).alias("b")).toArrow()
+        c, b, m = np.zeros((K, V)), np.zeros(V), np.zeros(K)
+        c[cells["topic"].to_numpy(), cells["ids"].to_numpy()] = cells["c"].to_numpy()
+        np.add.at(b, cells["ids"].to_numpy(), cells["b"].to_numpy())
+        for row in docs.groupBy("topic").count().collect():  # at most K rows
             m[row["topic"]] = row["count"]
-        sent = spark.sparkContext.broadcast((m, c, names))
+        return m, c, b
 
-        def run(frames: Iterator[pd.DataFrame], sent=sent, round_=round_) -> Iterator[pd.DataFrame]:
-            m, c, names = sent.value
-            got = [f for f in frames if len(f)]
+    out_schema = pa.schema([("doc_id", pa.null()), ("key", pa.int64()), ("topic", pa.int32()), ("ids", pa.list_(pa.int32())), ("ns", pa.list_(pa.float64())), ("ys", pa.list_(pa.float64()))])
+    now = counts_of(docs)
+    sums, kept, shares = [np.zeros(K), np.zeros((K, V)), np.zeros(V)], 0, None
+    for round_ in range(rounds):
+        sent = spark.sparkContext.broadcast(now)
+
+        def run(batches: Iterator[pa.RecordBatch], sent=sent, round_=round_) -> Iterator[pa.RecordBatch]:
+            got = [x for x in batches if x.num_rows]
             if not got:
                 return
-            pdf = pd.concat(got)
-            at = {w: i for i, w in enumerate(names)}
-            pdf = pdf.sort_values(["doc_id", "word"])
-            ids, docs, z = [], [], []
-            for i, g in pdf.groupby("doc_id", sort=True):
-                ids.append(i)
-                docs.append(np.repeat(g.word.map(at).to_numpy(), g.n.to_numpy()))
-                z.append(int(g.topic.iloc[0]))
-            # the base is what the other partitions hold: all counts less our own, at the share they were entered with
-            share = 0.5 if spec.switch else 1.0
-            m, c, b = m - np.bincount(z, minlength=spec.num_topics), c.copy(), c.sum(0) * (1 - share) / share
-            for d, k in zip(docs, z, strict=True):
-                np.subtract.at(c[k], d, share)
-                np.subtract.at(b, d, 1 - share)
-            chain = Chain(docs, len(names), spec, np.random.default_rng([spec.seed, round_, abs(hash(ids[0]))]), (m, np.maximum(c, 0), np.maximum(b, 0)), z)
+            table = pa.Table.from_batches(got).combine_chunks().sort_by("key")
+            held, z, y = [], table["topic"].to_numpy().copy(), []
+            for i, n, on in zip(table["ids"].to_pylist(), table["ns"].to_pylist(), table["ys"].to_pylist(), strict=True):
+                n = np.array(n, np.int64)
+                held.append(np.repeat(np.array(i, np.int64), n))
+                y.append(np.concatenate([np.arange(k) < o for k, o in zip(n, on, strict=True)]).astype(int))
+            # the base is what the other partitions hold: all counts less our own
+            m, c, b = (x.copy() for x in sent.value)
+            for d, k, on in zip(held, z, y, strict=True):
+                m[k] -= 1
+                np.subtract.at(c[k], d[on == 1], 1)
+                np.subtract.at(b, d[on == 0], 1)
+            seed = [spec.seed, round_, zlib.crc32(table["key"].to_numpy().tobytes())]
+            chain = Chain(held, V, spec, np.random.default_rng(seed), (m, c, b), list(z), y)
             for _ in range(local_sweeps):
                 chain.sweep()
-            yield pd.DataFrame({"doc_id": ids, "topic": chain.z.astype("int32")})
-
-        topics = settle(bag.join(topics, "doc_id").repartition(parts, "doc_id").mapInPandas(run, f"doc_id {kind}, topic int"), "stale")
-    return topics.select("doc_id", "topic", F.lit(1.0).alias("prob"))
+            ys = [np.add.reduceat(on, np.flatnonzero(np.r_[True, d[1:] != d[:-1]])).astype(float) for d, on in zip(held, chain.y, strict=True)]
+            schema = out_schema.set(0, pa.field("doc_id", table["doc_id"].type))
+            columns = [table["doc_id"], table["key"], pa.array(chain.z, pa.int32()), table["ids"], table["ns"], pa.array([list(v) for v in ys], pa.list_(pa.float64()))]
+            yield from pa.Table.from_arrays(columns, schema=schema).combine_chunks().to_batches()
+
+        new = settle(docs.mapInArrow(run, f"doc_id {kind}, key long, topic int, ids array<int>, ns array<double>, ys array<double>"), "stale")
+        if round_ < rounds // 2:
+            drop_settled(docs)
+        docs, now = new, counts_of(new)
+        sent.destroy()
+        if round_ >= rounds // 2:
+            kept += 1
+            for total, x in zip(sums, now, strict=True):
+                total += x
+            one = new.select("doc_id", "topic")
+            shares = one if shares is None else shares.union(one)
+    if shares is None:
+        shares, sums, kept = docs.select("doc_id", "topic"), list(now), 1
+    prob = settle(shares.groupBy("doc_id", "topic").agg((F.count("*") / F.lit(kept)).alias("prob")), "topics")
+    m, c, b = (x / kept for x in sums)
+    return state_of(spark, vocab, c, b, m, M.wide_topics(prob, spec)), prob, []
 
 
 def generate(spark: SparkSession, spec: M.TopicSpec, documents: int, vocabulary: int, words_per_doc: int, concentration: float | None = None) -> dict[str, DataFrame]:
-    """A corpus drawn from the generative story, with its truth: bag, topics, and jargon share.
+    """A corpus drawn from the generative story, with its truth: bag, topics, and each word's share of jargon.
 
     Every document is drawn from a generator keyed by (seed, doc_id), so any partitioning gives the same corpus.
     """
@@ -325,4 +491,6 @@ def generate(spark: SparkSession, spec: M.TopicSpec, documents: int, vocabulary:
                 yield pd.concat(rows)
 
     drawn = spark.range(documents).mapInPandas(run, "doc_id long, topic int, word string, n long")
-    return {"bag": drawn.select("doc_id", "word", "n"), "topics": drawn.select("doc_id", "topic").distinct()}
+    share = (1 - p1) * phid / ((1 - p1) * phid + p1 * (t @ phi))  # expected share of a word's tokens that are jargon
+    words = spark.createDataFrame(pa.table({"word": [f"w{x:05d}" for x in range(vocabulary)], "jargon_share": share}))
+    return {"bag": drawn.select("doc_id", "word", "n"), "topics": drawn.select("doc_id", "topic").distinct(), "words": words}

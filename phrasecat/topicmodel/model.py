@@ -187,6 +187,11 @@ def long_topics(post: DataFrame, spec: TopicSpec, mode: str) -> DataFrame:
     return post.select("doc_id", F.explode(cells).alias("x")).select("doc_id", (-F.col("x.neg")).alias("topic"), F.col("x.prob").alias("prob"))
 
 
+def wide_topics(shares: DataFrame, spec: TopicSpec) -> DataFrame:
+    """(doc_id, r0..) of (doc_id, topic, prob)."""
+    return shares.groupBy("doc_id").agg(*[F.sum(F.when(F.col("topic") == k, F.col("prob")).otherwise(0.0)).alias(f"r{k}") for k in spec.ks])
+
+
 def fold_in(new_words: DataFrame, s: State, spec: TopicSpec, mode: str = "posterior") -> DataFrame:
     """Topics of unseen documents under frozen parameters; words never seen say nothing."""
     return doc_topics(new_words, s, spec, mode)

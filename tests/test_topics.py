@@ -95,7 +95,7 @@ def test_keyed_draws_have_the_right_moments():
 
 @pytest.fixture(scope="module")
 def planted(spark):
-    made = gibbs.generate(spark, M.TopicSpec(num_topics=3, seed=11), 60, 120, 60, 0.03)
+    made = gibbs.generate(spark, M.TopicSpec(num_topics=3, seed=11), 120, 150, 80, 0.03)
     return {k: spark.createDataFrame(v.toPandas()) for k, v in made.items()}
 
 
@@ -133,12 +133,31 @@ def test_blocked_is_the_same_under_any_partitioning(spark, planted):
     assert sum(a[0].topic_tokens) + a[0].jargon_tokens == n
 
 
-def test_collapsed_and_stale_find_the_planted_topics(spark, planted):
+ENGINES = {
+    "blocked": lambda bag, spec: gibbs.fit_blocked(bag, spec, 40, 20),
+    "tables": lambda bag, spec: gibbs._blocked_by_tables(bag, spec, 20, 10, None, 3),
+    "collapsed": lambda bag, spec: gibbs.fit_collapsed(bag, spec, 20, 10),
+    "stale": lambda bag, spec: gibbs.fit_stale(bag, spec, 10, 2, parts=2),
+}
+
+
+@pytest.mark.parametrize("engine", ENGINES)
+def test_every_engine_finds_the_planted_topics_and_jargon(spark, planted, engine):
     spec = M.TopicSpec(num_topics=3, seed=2)
-    found = pipeline.hardened(gibbs.fit_collapsed(planted["bag"], spec, 15, 8))
-    assert agreement(found, planted["topics"]) >= 0.6
-    stale = gibbs.fit_stale(planted["bag"], spec, 2, 1, parts=2)
-    assert stale.count() == 60 and stale.filter("topic NOT BETWEEN 0 AND 2").count() == 0
+    s, shares, _ = ENGINES[engine](planted["bag"], spec)
+    assert agreement(pipeline.hardened(shares), planted["topics"]) >= 0.9
+    assert all(r.t == pytest.approx(1) for r in shares.groupBy("doc_id").agg(F.sum("prob").alias("t")).collect())
+    n = planted["bag"].agg(F.sum("n")).first()[0]
+    assert sum(s.topic_tokens) + s.jargon_tokens == pytest.approx(n) and sum(s.docs_in) == pytest.approx(120)
+    # the sampler's own counts, averaged: what is jargon in truth is jargon far more often than what is topical, and what is called
+    # jargon is (a few topics can explain some jargon as topic words of each, so not all of it is called so)
+    tokens = {r.word: r.n for r in planted["bag"].groupBy("word").agg(F.sum("n").alias("n")).collect()}
+    share = {r.word: r.b / (r.b + r.c0 + r.c1 + r.c2) for r in s.words.collect()}
+    truth = {r.word for r in planted["words"].filter("jargon_share > 0.5").collect() if r.word in tokens}
+    mean = lambda words: sum(tokens[w] * share[w] for w in words) / sum(tokens[w] for w in words)
+    assert mean(truth) > 0.3 and mean(truth) > 5 * mean(set(tokens) - truth)
+    found = {r.word for r in M.jargon(s, spec).collect()}
+    assert found and sum(tokens[w] for w in found & truth) >= 0.9 * sum(tokens[w] for w in found)
 
 
 def test_one_topic_without_switch_is_the_smoothed_unigram(spark, planted):
