@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from phrasecat.functions.textprep import LANGUAGES, stopwords
-from phrasecat.sources.corpora import TEMPLATES
+from phrasecat.sources.corpora import CATEGORY_SQL, RARE, RARE_LINES, line_sql
 
 TOKEN = r"[\p{L}\p{N}]+|[^\p{L}\p{N} ]"
 
@@ -34,9 +34,11 @@ ow AS (SELECT doc_id, phrase, n_occ, unnest(string_split(phrase, ' ')) AS word F
 ps AS (SELECT doc_id, phrase, any_value(n_occ) AS n_occ, sum(ws) AS s_intra FROM ow JOIN ws USING (doc_id, word) GROUP BY doc_id, phrase)"""
 
 
-def event_line(mode: str) -> str:
-    cases = " ".join(f"WHEN '{k}' THEN '{h} {t}'" if mode == "masked" else f"WHEN '{k}' THEN '{h} {k} {t}'" for k, h, t in TEMPLATES)
-    return f"CASE event_type {cases} ELSE '' END || ': user=' || user_id || ' value=' || CAST(CAST(value AS DECIMAL(18,2)) AS VARCHAR) || ' k=' || coalesce(json_extract_string(props, '$.k'), '-')"
+def event_logs(mode: str) -> str:
+    """A query for the log lines (doc_id, text, label)."""
+    return f"""SELECT event_id AS doc_id, {line_sql(mode)} AS text, label FROM (SELECT event_id, k % 10 AS slot, h % 3 AS sentence, (h >> 3) % 8 AS part, (h >> 8) % 6 AS actor,
+  CASE WHEN event_id IN (SELECT event_id FROM events WHERE event_type = 'error' ORDER BY event_id LIMIT {RARE_LINES}) THEN '{RARE}' ELSE {CATEGORY_SQL} END AS label
+  FROM (SELECT *, coalesce(TRY_CAST(json_extract_string(props, '$.k') AS INTEGER), 0) AS k, CAST('0x' || substr(md5(CAST(event_id AS VARCHAR)), 1, 8) AS BIGINT) AS h FROM events))"""
 
 
 def bits(column: str, weight: str, n_bits: int, key: str = "doc_id") -> str:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from phrasecat.plans.pipeline import PhraseCategorizerModel
-from phrasecat.sources.corpora import event_line
+from phrasecat.sources.corpora import log_lines  # noqa: F401  lines of a stream of events
 
 EVENTS = T.StructType(
     [
@@ -25,10 +25,6 @@ def event_stream(spark: SparkSession, folder: str, files_per_trigger: int = 1) -
     return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_trigger).parquet(folder)
 
 
-def log_lines(events: DataFrame, mode: str = "keyword") -> DataFrame:
-    return events.select(F.col("event_id").alias("doc_id"), event_line(mode).alias("text"), F.col("event_type").alias("label"), "ts", F.col("user_id").alias("site"))
-
-
 def score_to(lines: DataFrame, model: PhraseCategorizerModel, out: str, checkpoint: str):
     """Annotates every micro-batch with the frozen model and appends it, one folder a batch: a repeated batch replaces its own."""
 
