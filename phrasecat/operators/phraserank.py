@@ -58,3 +58,28 @@ def as_map(phrase_rank: DataFrame) -> DataFrame:
 def hashed_vector(phrase_rank: DataFrame, dims: int = 1 << 18) -> DataFrame:
     """(doc_id, idx, value): phrases folded into a fixed number of dimensions, no dictionary."""
     return phrase_rank.groupBy("doc_id", F.pmod(F.xxhash64("phrase"), F.lit(dims)).cast("int").alias("idx")).agg(F.sum("score").alias("value"))
+
+
+def dictionary(phrase_rank: DataFrame) -> DataFrame:
+    """(phrase, idx): every phrase's number from 0, in the order of (first three hex digits of its md5, phrase).
+
+    Numbers come from counts per digit group and a rank inside each, so no task sorts all phrases.
+    """
+    phrases = phrase_rank.select("phrase").distinct().withColumn("part", F.substring(F.md5("phrase"), 1, 3))
+    upto = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # over at most 4,096 rows
+    before = phrases.groupBy("part").agg(F.count("*").alias("n")).select("part", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("before"))
+    inside = F.row_number().over(Window.partitionBy("part").orderBy("phrase"))
+    return phrases.withColumn("inside", inside).join(F.broadcast(before), "part").select("phrase", (F.col("before") + F.col("inside") - 1).alias("idx"))
+
+
+def dictionary_vector(phrase_rank: DataFrame, phrases: DataFrame) -> DataFrame:
+    """(doc_id, idx, value): documents as sparse vectors over a dictionary; phrases it lacks are left out."""
+    return phrase_rank.join(phrases, "phrase").select("doc_id", "idx", F.col("score").alias("value"))
+
+
+def sparse_vectors(vectors: DataFrame, dims: int) -> DataFrame:
+    """(doc_id, features): Spark ML sparse vectors of rows (doc_id, idx, value), for its estimators."""
+    from pyspark.ml.linalg import SparseVector, VectorUDT
+
+    build = F.udf(lambda cells: SparseVector(dims, [(int(c.idx), float(c.value)) for c in cells]), VectorUDT())
+    return vectors.groupBy("doc_id").agg(build(F.array_sort(F.collect_list(F.struct("idx", "value")))).alias("features"))

@@ -50,10 +50,10 @@ def bits(column: str, weight: str, n_bits: int, key: str = "doc_id") -> str:
     return halves, vote, signed
 
 
-def codes(n_bits: int = 32, source: str = "documents") -> str:
-    """CTEs down to codes(doc_id, code) of degree-scored phrases, by md5."""
+def codes(n_bits: int = 32, source: str = "documents", metric: str = "degree") -> str:
+    """CTEs down to codes(doc_id, code) of scored phrases, by md5."""
     halves, vote, total = bits("phrase", "w", n_bits)
-    return f"""{phrases(source)}, {STATS}, {scores("degree")},
+    return f"""{phrases(source)}, {STATS}, {scores(metric)},
 hv AS (SELECT doc_id, CAST(round(s_intra * 1000000) AS BIGINT) AS w, {halves} FROM ps),
 votes AS (SELECT doc_id, {vote} FROM hv GROUP BY doc_id),
 coded AS (SELECT doc_id, {total} AS code FROM votes),

@@ -6,10 +6,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from phrasecat.baselines import ablations
-from phrasecat.operators import hac, intradoc, phraserank, simhash, wordrank
+from phrasecat.operators import evaluate, hac, intradoc, phraserank, simhash, wordrank
 from phrasecat.oracles import sql as S
 from phrasecat.oracles.text import coded, docs, query, r6, seven_digits
-from phrasecat.plans import pipeline, workloads
+from phrasecat.plans import workloads
 from phrasecat.sources import corpora
 from phrasecat.sources.io import read_table, settle
 from phrasecat.topicmodel import gibbs
@@ -18,13 +18,12 @@ from phrasecat.topicmodel import model as M
 SPEC = M.TopicSpec(num_topics=3)
 MIN_DF = 5
 
-# the bag of words of at least MIN_DF documents, over the documents table
-BAG = f"""{S.phrases()}, alls AS (SELECT doc_id, word, count(*) AS n FROM (SELECT doc_id, unnest(string_split(phrase, ' ')) AS word FROM phr) GROUP BY doc_id, word),
-okw AS (SELECT word FROM alls GROUP BY word HAVING count(*) >= {MIN_DF}), bag AS (SELECT * FROM alls JOIN okw USING (word))"""
+# the bag of words over the documents table, all words
+BAG = f"""{S.phrases()}, bag AS (SELECT doc_id, word, count(*) AS n FROM (SELECT doc_id, unnest(string_split(phrase, ' ')) AS word FROM phr) GROUP BY doc_id, word)"""
 
 
 def bag(spark, sf_dir) -> DataFrame:
-    return settle(M.frequent(settle(M.bag(intradoc.candidates(docs(spark, sf_dir))), "bag"), MIN_DF), "bag")
+    return settle(M.bag(intradoc.candidates(docs(spark, sf_dir))), "bag")
 
 
 @query(f"WITH {BAG} SELECT doc_id, word, n FROM bag")
@@ -32,6 +31,12 @@ def bag_of_words(spark, sf_dir):
     return bag(spark, sf_dir).select("doc_id", "word", "n")
 
 
+@query(f"WITH {BAG} SELECT doc_id, word, n FROM bag WHERE word IN (SELECT word FROM bag GROUP BY word HAVING count(*) >= {MIN_DF})")
+def frequent_words(spark, sf_dir):
+    """The option that bounds a vocabulary: words of at least MIN_DF documents."""
+    return M.frequent(bag(spark, sf_dir), MIN_DF)
+
+
 INIT = f"SELECT doc_id, CAST(CAST('0x' || substr(md5(doc_id || ':{SPEC.seed}'), 1, 8) AS BIGINT) % {SPEC.num_topics} AS INTEGER) AS topic FROM (SELECT DISTINCT doc_id FROM bag)"
 
 
@@ -146,7 +151,7 @@ def topic_top_words(spark, sf_dir):
 # ranking with given topics: the language is the topic, P_z smoothed word shares
 
 GIVEN = f"""{BAG}, langs AS (SELECT lang, CAST(row_number() OVER (ORDER BY lang) - 1 AS INTEGER) AS topic FROM (SELECT DISTINCT lang FROM documents)),
-dt AS (SELECT doc_id, topic FROM documents JOIN langs USING (lang)), vocab AS (SELECT word FROM okw),
+dt AS (SELECT doc_id, topic FROM documents JOIN langs USING (lang)), vocab AS (SELECT DISTINCT word FROM bag),
 cw AS (SELECT topic, word, sum(n) AS n FROM bag JOIN dt USING (doc_id) GROUP BY topic, word), v AS (SELECT count(*) AS v FROM vocab), tt AS (SELECT topic, sum(n) AS total FROM cw GROUP BY topic),
 p AS (SELECT topic, word, CAST(coalesce(n, 0) + 0.5 AS DOUBLE) / (total + 0.5 * v) AS p FROM tt CROSS JOIN vocab CROSS JOIN v LEFT JOIN cw USING (topic, word))"""
 
@@ -258,6 +263,18 @@ def word_graph_rank(spark, sf_dir):
     return ablations.word_graph(items)
 
 
+@query()
+def graph_phrase_scores(spark, sf_dir):
+    items = read_table(spark, sf_dir, "benchmark").select(F.col("item_id").alias("doc_id"), "text")
+    return ablations.graph_phrases(intradoc.candidates(items), settle(ablations.word_graph(items), "word-graph"))
+
+
+@query()
+def no_switch_topics(spark, sf_dir):
+    """Ablation: the mixture without jargon, by the same sampler at the published sweeps."""
+    return gibbs.fit_blocked(bag(spark, sf_dir), ablations.no_switch(SPEC), 100, 50)[1]
+
+
 @query()
 def lda_topics(spark, sf_dir):
     return ablations.lda(bag(spark, sf_dir), 4, 3)[1]
@@ -311,7 +328,20 @@ def hac_cut_k(spark, sf_dir):
 
 @query()
 def hac_sampled(spark, sf_dir):
-    return hac.sampled_clusters(hist(spark, sf_dir), 0.37, sample=200)
+    return hac.sampled_clusters(hist(spark, sf_dir), 0.2, sample=400)
+
+
+@query()
+def cophenetic_heights(spark, sf_dir):
+    h = hist(spark, sf_dir)
+    return hac.cophenetic(h, settle(hac.dendrogram(h), "dendrogram"))
+
+
+@query()
+def dendrogram_leaves(spark, sf_dir):
+    h = hist(spark, sf_dir)
+    tree = settle(hac.dendrogram(h), "dendrogram")
+    return hac.leaf_colours(h, tree, hac.cut_distance(h, tree, 0.37))
 
 
 # workloads
@@ -330,9 +360,17 @@ for _name, _f in (
     ("exp_log_group_table", workloads.log_group_table),
     ("exp_log_rare_class", workloads.log_rare_class),
     ("exp_cut_sweep", workloads.cut_sweep),
-    ("exp_ticket_silhouettes", workloads.ticket_silhouettes),
+    ("exp_ticket_silhouettes", workloads.scored),
+    ("exp_page_silhouettes", lambda s, d: workloads.scored(s, d, "pages")),
     ("exp_document_categories", workloads.document_categories),
+    ("exp_order_ticket_priorities", workloads.order_ticket_priorities),
+    ("exp_near_copies", workloads.near_copies),
+    ("exp_embedding_categories", workloads.embedding_categories),
     ("exp_convergence", workloads.convergence),
-    ("pipeline_annotation", lambda s, d: pipeline.run(corpora.event_logs(s, d), workloads.QUICK).annotation),
+    ("exp_sampled_agreement", workloads.sampled_agreement),
+    ("exp_stage_costs", workloads.stage_costs),
+    ("improvement_ratio", lambda s, d: workloads.gains(workloads.scored(s, d))),
+    ("best_k", lambda s, d: evaluate.best_k(workloads.scored(s, d), "pipeline", "bow_domain")),
+    ("pipeline_annotation", lambda s, d: workloads.fitted(s, d, "logs-masked", workloads.PUBLISHED.with_(cut=workloads.LOG_CUT))[1].annotation),
 ):
     _workload(_name, _f)

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field, replace
+import json
+import time
+from dataclasses import asdict, dataclass, field, replace
 
 from pyspark.ml import Estimator, Model
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from phrasecat.baselines import ablations
@@ -63,6 +65,22 @@ class Result:
     state: M.State | None = None
     word_rank: DataFrame | None = None
     trace: list[float] = field(default_factory=list)
+    rank_trace: list[float] = field(default_factory=list)
+
+
+class Counted:
+    """Settles stages; with a list to fill, also observes their rows while they are written, and takes the time."""
+
+    def __init__(self, costs: list | None = None):
+        self.costs = costs
+
+    def __call__(self, df: DataFrame, stage: str) -> DataFrame:
+        if self.costs is None:
+            return settle(df, stage)
+        seen, began = Observation(stage), time.perf_counter()
+        out = settle(df.observe(seen, F.count(F.lit(1)).alias("rows")), stage)
+        self.costs.append((stage, seen.get["rows"], time.perf_counter() - began))
+        return out
 
 
 def fit_topics(bag: DataFrame, spec: PipelineSpec) -> tuple[M.State, DataFrame, list[float]]:
@@ -83,20 +101,21 @@ def hardened(doc_topic: DataFrame) -> DataFrame:
     return best.select("doc_id", (-F.col("m.neg")).alias("topic"), F.lit(1.0).alias("prob"))
 
 
-def features_of(corpus: DataFrame, spec: PipelineSpec) -> tuple[DataFrame, DataFrame, M.State | None, DataFrame | None, list[float]]:
+def features_of(corpus: DataFrame, spec: PipelineSpec, stage: Counted, result: Result) -> Result:
     """Phases 1 to 3: phrase scores and final features (doc_id, phrase, score, n_occ)."""
-    scores = settle(intradoc.score_in_row(corpus, spec.delimiters, spec.metric), "phrases")
+    scores = stage(intradoc.score_in_row(corpus, spec.delimiters, spec.metric), "phrases")
     if spec.engine == "none":
-        return scores, ablations.intradoc_only(scores), None, None, []
+        return replace(result, phrases=scores, features=ablations.intradoc_only(scores))
     bag = scores.select("doc_id", "n_occ", F.explode("words").alias("word")).groupBy("doc_id", "word").agg(F.sum("n_occ").alias("n"))
-    bag = settle(M.frequent(bag, spec.min_df) if spec.min_df > 1 else bag, "bag")
+    bag = stage(M.frequent(bag, spec.min_df) if spec.min_df > 1 else bag, "bag")
     state, doc_topic, trace = fit_topics(bag, spec)
-    doc_topic = settle(doc_topic, "topics")
-    table = settle(M.topic_words(state, spec.topics, spec.vocab_rule), "topic-words")
+    doc_topic = stage(doc_topic, "topics")
+    table = stage(M.topic_words(state, spec.topics, spec.vocab_rule), "topic-words")
     members = hardened(doc_topic) if spec.membership == "hard" else doc_topic
-    ranked = wordrank.rank_implicit(bag, members, table, spec.damping, spec.rank_iters, spec.tol, spec.cooc, spec.dangling)
-    ranked = settle(ranked, "word-rank")
-    return scores, phraserank.rank(scores, ranked, members, spec.tf_weight), state, ranked, trace
+    moved: list[float] = []
+    ranked = wordrank.rank_implicit(bag, members, table, spec.damping, spec.rank_iters, spec.tol, spec.cooc, spec.dangling, moved)
+    ranked = stage(ranked, "word-rank")
+    return replace(result, phrases=scores, features=phraserank.rank(scores, ranked, members, spec.tf_weight), state=state, word_rank=ranked, trace=trace, rank_trace=moved)
 
 
 def code_features(features: DataFrame, spec: PipelineSpec) -> DataFrame:
@@ -127,16 +146,18 @@ def categorised(phrases: DataFrame, codes: DataFrame, clusters: DataFrame, spec:
     return assigned, report, categorize.annotate(assigned, report)
 
 
-def run(corpus: DataFrame, spec: PipelineSpec = PipelineSpec(), save_to: str | None = None, version: str = "1") -> Result:
-    phrases, features, state, ranked, trace = features_of(corpus, spec)
-    features = settle(features, "features")
-    codes = settle(simhash.with_empty(code_features(features, spec), corpus), "doc-codes")
+def run(corpus: DataFrame, spec: PipelineSpec = PipelineSpec(), save_to: str | None = None, version: str = "1", costs: list | None = None) -> Result:
+    """The whole path; ``costs`` is filled with (stage, rows, seconds)."""
+    stage = Counted(costs)
+    result = features_of(corpus, spec, stage, Result(*[None] * 7))
+    features = stage(result.features, "features")
+    codes = stage(simhash.with_empty(code_features(features, spec), corpus), "doc-codes")
     if save_to:
         save_stage(codes, save_to, "codes", version)
-        save_stage(phrases, save_to, "phrases", version)
-    clusters = clusters_of(codes, spec)
-    assigned, report, annotation = categorised(phrases, codes, clusters, spec)
-    return Result(phrases, features, codes, clusters, assigned, report, annotation, state, ranked, trace)
+        save_stage(result.phrases, save_to, "phrases", version)
+    clusters = stage(clusters_of(codes, spec), "clusters")
+    assigned, report, annotation = categorised(result.phrases, codes, clusters, spec)
+    return replace(result, features=features, codes=codes, clusters=clusters, assigned=assigned, report=report, annotation=annotation)
 
 
 class PhraseCategorizer(Estimator):
@@ -157,6 +178,32 @@ class PhraseCategorizerModel(Model):
         protos = bit_counts(result.assigned, spec.n_bits)
         self.prototypes = settle(protos, "prototypes")
 
+    def save(self, path: str) -> None:
+        """The options and the tables that ``transform`` needs, each as Parquet under ``path`` (which must not exist)."""
+        r, spark = self.result, self.prototypes.sparkSession
+        tables = {"assigned": r.assigned, "report": r.report}
+        numbers = {}
+        if r.state is not None:
+            tables |= {"state-words": r.state.words, "word-rank": r.word_rank}
+            numbers = {"docs_in": r.state.docs_in, "topic_tokens": r.state.topic_tokens, "jargon_tokens": r.state.jargon_tokens, "vocabulary": r.state.vocabulary}
+        for name, df in tables.items():
+            df.write.mode("errorifexists").parquet(f"{path}/{name}")
+        meta = json.dumps({"spec": asdict(self.spec), "state": numbers})
+        spark.createDataFrame([(meta,)], "value string").coalesce(1).write.mode("errorifexists").text(f"{path}/options")
+
+    @classmethod
+    def load(cls, spark: SparkSession, path: str) -> PhraseCategorizerModel:
+        meta = json.loads(spark.read.text(f"{path}/options").first()[0])
+        options = meta["spec"]
+        lists = options["delimiters"]
+        lists = {k: tuple(v) if isinstance(v, list) else v for k, v in lists.items()}
+        spec = PipelineSpec(**options | {"delimiters": DelimiterSpec(**lists), "topics": M.TopicSpec(**options["topics"])})
+        read = lambda name: spark.read.parquet(f"{path}/{name}")
+        result = Result(None, None, None, None, read("assigned"), read("report"), None)
+        if meta["state"]:
+            result = replace(result, state=M.State(read("state-words"), None, **meta["state"]), word_rank=read("word-rank"))
+        return cls(spec, result)
+
     def codes(self, dataset: DataFrame) -> DataFrame:
         """Codes of new documents: phrases, fold-in of topics, phrase ranks, votes."""
         scores = intradoc.score_in_row(dataset, self.spec.delimiters, self.spec.metric)

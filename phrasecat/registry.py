@@ -20,9 +20,8 @@ def oracle_sql() -> dict[str, str]:
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Device logs from text to category: the cluster report of the whole pipeline."""
-    from phrasecat.plans import pipeline, workloads
-    from phrasecat.sources import corpora
+    """Device logs from text to category at the published settings: the cluster report of the whole pipeline."""
+    from phrasecat.plans import workloads
 
-    report = pipeline.run(corpora.event_logs(spark, sf_dir), workloads.QUICK.with_(sweeps=3, burn_in=1, rank_iters=6)).report
+    report = workloads.fitted(spark, sf_dir, "logs-masked", workloads.PUBLISHED.with_(cut=workloads.LOG_CUT))[1].report
     return report.select("cluster", "size", "density", "is_categorical", "top_phrases")
