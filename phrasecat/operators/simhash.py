@@ -37,9 +37,12 @@ def codes(features: DataFrame, n_bits: int = 32, kind: str = "xxhash64", weight:
 def dense_codes(vectors: DataFrame, column: str, n_bits: int = 32, id_col: str = "doc_id") -> DataFrame:
     """(doc_id, code) of dense vectors: bit b is the sign of a sum with signs drawn per (bit, dimension) by hash."""
     x = F.transform(F.coalesce(column, F.array().cast("array<float>")), lambda v: v.cast("double"))
-    sign = lambda b, i: F.when(F.xxhash64(F.lit(b), i).bitwiseAND(F.lit(1)) == 1, 1.0).otherwise(-1.0)
-    total = [F.aggregate(F.transform("x", lambda v, i, b=b: v * sign(b, i)), F.lit(0.0), lambda s, v: s + v) for b in range(n_bits)]
-    bits = [F.when(t > 0, F.shiftleft(F.lit(1).cast("long"), b)).otherwise(F.lit(0).cast("long")) for b, t in enumerate(total)]
+
+    def total(b: int) -> Column:
+        signed = F.transform("x", lambda v, i: F.when(F.xxhash64(F.lit(b), i).bitwiseAND(F.lit(1)) == 1, v).otherwise(-v))
+        return F.aggregate(signed, F.lit(0.0), lambda s, v: s + v)
+
+    bits = [F.when(total(b) > 0, F.shiftleft(F.lit(1).cast("long"), b)).otherwise(F.lit(0).cast("long")) for b in range(n_bits)]
     return vectors.select(F.col(id_col).alias("doc_id"), x.alias("x")).select("doc_id", reduce(lambda p, q: p.bitwiseOR(q), bits).alias("code"))
 
 

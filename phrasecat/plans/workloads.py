@@ -202,7 +202,7 @@ def convergence(spark: SparkSession, sf_dir: str, spec: P.PipelineSpec = PUBLISH
     return spark.createDataFrame(rows, "stage string, step int, value double")
 
 
-def sampled_agreement(spark: SparkSession, sf_dir: str, sample: int = 400, cut: float = 0.3) -> DataFrame:
+def sampled_agreement(spark: SparkSession, sf_dir: str, sample: int = 100, cut: float = 0.3) -> DataFrame:
     """The sampled linkage against the exact one on the codes of all log lines: the indices, exact clusters as labels."""
     _, result = fitted(spark, sf_dir, "logs-masked", PUBLISHED.with_(cut=LOG_CUT))
     hist = settle(simhash.histogram(result.codes), "codes")

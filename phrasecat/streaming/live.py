@@ -54,15 +54,21 @@ def errors_then_clicks(events: DataFrame, within: str = "10 minutes", late: str
     return c.join(e, F.expr(f"user_id = error_user AND ts >= error_ts AND ts <= error_ts + INTERVAL {within}")).select("user_id", "event_id", "error_id", "ts", "error_ts")
 
 
-def running_bits(coded: DataFrame, n_bits: int = 32) -> DataFrame:
-    """(cluster, n, spread) after each micro-batch: bit counts per cluster as state, spread = mean Hamming distance of its members.
+def running_bits(coded: DataFrame, n_bits: int = 32, alarm: float = 0.37, least: int = 20, idle: str | None = None) -> DataFrame:
+    """(cluster, n, spread, drift) after each micro-batch: bit counts per cluster as state, spread = mean Hamming distance of its members.
 
-    A rising spread tells of drift.  State per cluster is n_bits + 1 numbers, whatever has passed.
+    ``drift`` is raised when at least ``least`` members lie further apart, on average, than ``alarm`` as a share of bits (the cut
+    that made the cluster).  State per cluster is n_bits + 1 numbers, whatever has passed; with ``idle`` ("7 days") it goes after
+    so long without rows, which needs a query that runs on (with timeouts Spark never sees an available-now query as done).
     """
     state = T.StructType([T.StructField("n", T.LongType()), T.StructField("ones", T.ArrayType(T.LongType()))])
-    result = T.StructType([T.StructField("cluster", T.LongType()), T.StructField("n", T.LongType()), T.StructField("spread", T.DoubleType())])
+    result = T.StructType([T.StructField("cluster", T.LongType()), T.StructField("n", T.LongType()), T.StructField("spread", T.DoubleType()), T.StructField("drift", T.BooleanType())])
+    wait = int(pd.Timedelta(idle).total_seconds() * 1000) if idle else None
 
     def update(key: tuple, frames: Iterator[pd.DataFrame], held) -> Iterator[pd.DataFrame]:
+        if held.hasTimedOut:
+            held.remove()
+            return
         n, ones = (held.get[0], list(held.get[1])) if held.exists else (0, [0] * n_bits)
         for pdf in frames:
             n += len(pdf)
@@ -70,7 +76,10 @@ def running_bits(coded: DataFrame, n_bits: int = 32) -> DataFrame:
             for b in range(n_bits):
                 ones[b] += int(((codes >> b) & 1).sum())
         held.update((n, ones))
+        if wait:
+            held.setTimeoutDuration(wait)
         pairs = n * (n - 1) / 2
-        yield pd.DataFrame({"cluster": [key[0]], "n": [n], "spread": [sum(p * (n - p) for p in ones) / pairs if pairs else 0.0]})
+        spread = sum(p * (n - p) for p in ones) / pairs if pairs else 0.0
+        yield pd.DataFrame({"cluster": [key[0]], "n": [n], "spread": [spread], "drift": [n >= least and spread > alarm * n_bits]})
 
-    return coded.select(F.col("cluster").cast("long").alias("cluster"), "code").groupBy("cluster").applyInPandasWithState(update, result, state, "update", "NoTimeout")
+    return coded.select(F.col("cluster").cast("long").alias("cluster"), "code").groupBy("cluster").applyInPandasWithState(update, result, state, "update", "ProcessingTimeTimeout" if wait else "NoTimeout")

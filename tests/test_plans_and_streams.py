@@ -1,5 +1,6 @@
 from __future__ import annotations
 
+import datetime
 import shutil
 
 import numpy as np
@@ -7,8 +8,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from phrasecat.baselines import ablations, bow
+from phrasecat.operators import evaluate, simhash
 from phrasecat.operators import relational as R
-from phrasecat.operators import simhash
 from phrasecat.plans import pipeline as P
 from phrasecat.plans import workloads as W
 from phrasecat.sources import corpora, io, logline
@@ -128,6 +129,7 @@ def test_frozen_model_scores_a_stream(spark, sf, event_files, tmp_path):
     model = P.PhraseCategorizerModel(SMALL.with_(engine="none"), P.run(logs, SMALL.with_(engine="none")))
     out = str(tmp_path / "scored")
     live.score_to(live.log_lines(live.event_stream(spark, event_files, 2)), model, out, str(tmp_path / "c4")).awaitTermination()
+    logs = live.log_lines(spark.read.parquet(event_files))
     got = spark.read.parquet(out)
     assert got.count() == 1000
     batch = {(r.doc_id, r.cluster) for r in model.transform(logs).collect()}
@@ -147,6 +149,102 @@ def test_running_bits(spark, tmp_path):
     assert got[1] == (3, pytest.approx(sum(pairs) / 3)) and got[2] == (1, 0.0)
 
 
+def test_drift_is_told(spark, tmp_path):
+    src = str(tmp_path / "codes")
+    rows = [(1, 7)] * 30 + [(2, (i * 2654435761) % (1 << 32)) for i in range(30)] + [(3, 0), (3, (1 << 32) - 1)]
+    spark.createDataFrame(rows, "cluster long, code long").coalesce(1).write.parquet(src)
+    stream = spark.readStream.schema("cluster long, code long").parquet(src)
+    got = {r.cluster: r.drift for r in drained(live.running_bits(stream), "drift", "update", str(tmp_path / "c8")).collect()}
+    assert got == {1: False, 2: True, 3: False}  # the third is far apart, but of two members
+
+
+def events_file(spark, path, rows):
+    spark.createDataFrame(rows, live.EVENTS).coalesce(1).write.mode("append").parquet(path)
+
+
+def test_rows_later_than_the_watermark_are_left_out(spark, tmp_path):
+    src, at = str(tmp_path / "in"), lambda *x: datetime.datetime(2024, 1, *x)
+    row = lambda i, t: (i, t, 1, "view", 1.0, "{}")
+    out = str(tmp_path / "out")
+
+    def run():
+        counts = live.windowed_counts(live.event_stream(spark, src, 10), "tumbling", "1 hour")
+        counts.writeStream.format("parquet").outputMode("append").option("checkpointLocation", str(tmp_path / "c7")).trigger(availableNow=True).start(out).awaitTermination()
+        return spark.read.parquet(out)
+
+    events_file(spark, src, [row(1, at(1, 10)), row(2, at(2, 12))])
+    run()
+    # the watermark stands at day 2, 11:00: day 1 is closed, day 2 still open
+    events_file(spark, src, [row(3, at(1, 11)), row(4, at(2, 11, 30)), row(5, at(4, 0))])
+    got = {r.start.day: r.n for r in run().collect()}
+    assert got.get(2) == 2 and got.get(1, 1) == 1
+
+
+def test_a_restart_in_mid_stream_loses_and_repeats_nothing(spark, tmp_path):
+    src, out, check = (str(tmp_path / x) for x in ("in", "out", "check"))
+    rows = [(i, datetime.datetime(2024, 1, 1, i % 24), i % 5, "view", 1.0, '{"k": %d}' % (i % 90)) for i in range(60)]
+    logs = live.log_lines(spark.createDataFrame(rows, live.EVENTS))
+    model = P.PhraseCategorizerModel(SMALL.with_(engine="none"), P.run(logs, SMALL.with_(engine="none")))
+    for part in (rows[:20], rows[20:40], rows[40:]):
+        events_file(spark, src, part)
+        live.score_to(live.log_lines(live.event_stream(spark, src, 1)), model, out, check).awaitTermination()
+    got = [r.doc_id for r in spark.read.parquet(out).collect()]
+    assert sorted(got) == list(range(60))
+
+
+def test_a_saved_model_is_the_same_model(spark, sf, tmp_path):
+    logs = corpora.event_logs(spark, sf, "masked")
+    model = P.PhraseCategorizer(SMALL).fit(logs)
+    model.save(str(tmp_path / "model"))
+    again = P.PhraseCategorizerModel.load(spark, str(tmp_path / "model"))
+    assert again.spec == model.spec
+    rows = lambda m: {(r.doc_id, r.code, r.cluster, r.kind, tuple(r.labels)) for r in m.transform(logs).collect()}
+    assert rows(again) == rows(model)
+
+
+def test_experiments_report_what_they_say(spark, sf):
+    """Every workload at a short setting: shapes, totals and the ordering that must hold at any setting."""
+    groups = {r.grp: r for r in W.log_group_table(spark, sf, SMALL).collect()}
+    assert set(groups) == {"alert+status", "notice+debug", "info", "error", "warning", "emergency", "Overall"}
+    assert groups["Overall"].accurate + groups["Overall"].inaccurate == 1000 and groups["emergency"].accurate + groups["emergency"].inaccurate == 10
+    rare = {r.label: r for r in W.log_rare_class(spark, sf, SMALL).collect()}
+    assert sum(r.documents for r in rare.values()) == 1000 and rare["emergency"].documents == 10
+    sweep = W.cut_sweep(spark, sf, (0.1, 0.37, 0.5), SMALL).orderBy("cut").collect()
+    assert sweep[0].clusters > sweep[1].clusters >= sweep[2].clusters and sweep[0].accuracy >= sweep[1].accuracy >= sweep[2].accuracy
+    assert {(r.stage, r.step) for r in W.convergence(spark, sf, SMALL).collect()} >= {("log_likelihood", 0), ("log_likelihood", 1), ("rank_change", 0)}
+    scores = W.scored(spark, sf, "tickets", SMALL).collect()
+    assert {(r.method, r.k) for r in scores} == {(m, k) for m in ("bow", "bow_domain", "pipeline") for k in W.KS}
+    assert all(r.silhouette == (r.in_codes if r.method == "pipeline" else r.silhouette) and -1 <= r.in_codes <= 1 for r in scores)
+    assert all(r.silhouette == pytest.approx(r.in_words) for r in scores if r.method == "bow")
+    own = {(r.method, r.k): r.silhouette for r in scores}
+    table = W.gains(W.scored(spark, sf, "tickets", SMALL)).collect()
+    assert len(table) == 7 and all(r.pipeline_over_domain == pytest.approx(own["pipeline", r.k] / own["bow_domain", r.k] - 1) for r in table)
+    best = evaluate.best_k(W.scored(spark, sf, "tickets", SMALL), "pipeline", "bow_domain").first()
+    assert best.gain == pytest.approx(max(r.pipeline_over_domain for r in table))
+    costs = {r.stage: r for r in W.stage_costs(spark, sf, spec=SMALL).collect()}
+    assert costs["doc-codes"].rows == 1000 and costs["whole run"].seconds > sum(r.seconds for r in costs.values() if r.rows is not None) * 0.5
+
+
+def test_document_and_order_workloads(spark, sf):
+    rows = W.document_categories(spark, sf, SMALL).collect()
+    assert {(r.unit, r.truth) for r in rows} == {(u, t) for u in ("phrase", "word") for t in ("lang", "source", "quality", "toxic")}
+    assert all(r.accuracy >= r.majority_share for r in rows)  # a cluster's majority is never worse than the corpus's
+    order = W.order_ticket_priorities(spark, sf, SMALL).first()
+    assert order.documents == corpora.order_tickets(spark, sf).count()
+    copies = W.near_copies(spark, sf).orderBy("every").collect()
+    assert copies[0].distance == 0 and [r.every for r in copies] == [0, 5, 10, 20, 50]
+    assert all(a.distance > b.distance for a, b in zip(copies[1:], copies[2:], strict=False)) and all(r.distance < r.unrelated for r in copies)
+    vectors = W.embedding_categories(spark, sf).collect()
+    assert len(vectors) == 3 and all(r.documents == 500 for r in vectors)
+
+
+def test_published_arithmetic(spark):
+    # Published silhouettes of three methods at 4 and 8 clusters, and the gains they give
+    scores = spark.createDataFrame([("bow", 4, 0.035), ("bow", 8, 0.028), ("bow_domain", 4, 0.043), ("bow_domain", 8, 0.033), ("pipeline", 4, 0.076), ("pipeline", 8, 0.091)], "method string, k int, silhouette double")
+    got = {r.k: (round(100 * r.domain_over_plain, 1), round(100 * r.pipeline_over_domain, 1)) for r in W.gains(scores).collect()}
+    assert got == {4: (22.9, 76.7), 8: (17.9, 175.8)}
+
+
 def test_logline_source(spark, tmp_path):
     logline.register(spark)
     batch = spark.read.format("logline").option("rows", 100).option("parts", 3).load()
@@ -167,5 +265,5 @@ def test_readers(spark, tmp_path):
 
 def test_equal_texts_have_equal_codes(spark, sf):
     d = corpora.documents(spark, sf)
-    codes = simhash.codes(ablations.intradoc_only(P.features_of(d, SMALL.with_(engine="none"))[0]))
+    codes = simhash.codes(ablations.intradoc_only(P.features_of(d, SMALL.with_(engine="none"), P.Counted(), P.Result(*[None] * 7)).phrases))
     assert d.join(codes, "doc_id").groupBy("text").agg(F.count_distinct("code").alias("n")).filter("n > 1").count() == 0
