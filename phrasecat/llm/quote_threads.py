@@ -147,17 +147,19 @@ def threads(mail: DataFrame) -> DataFrame:
 def chat_segments(thread: DataFrame, turns: int = 64) -> DataFrame:
     """Chat records: arrays of at most ``turns`` consecutive messages of a thread in reply order (depth, then order sent).
 
-    Places come from counts per (thread, depth) before a message and its rank among those of its depth, so the widest
+    ``n_quotes`` and ``n_linked`` are those of the whole thread.  Places come from counts per (thread, depth) before a message and its rank among those of its depth, so the widest
     group is one depth of one thread; an array is never longer than ``turns``.
     """
-    per = thread.groupBy("scope", "root", "depth").agg(F.count("*").alias("n"))
-    upto = Window.partitionBy("scope", "root").orderBy("depth").rowsBetween(Window.unboundedPreceding, -1)
-    before = per.select("scope", "root", "depth", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("before"))
+    per = thread.groupBy("scope", "root", "depth").agg(F.count("*").alias("n"), F.sum("n_quotes").alias("q"), F.sum("n_linked").alias("l"))
+    of = Window.partitionBy("scope", "root")
+    upto = of.orderBy("depth").rowsBetween(Window.unboundedPreceding, -1)
+    before = per.select(*[F.col(c).alias(f"at_{c}") for c in ("scope", "root", "depth")], F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("before"), F.sum("q").over(of).alias("quotes"), F.sum("l").over(of).alias("links"))
     inside = F.row_number().over(Window.partitionBy("scope", "root", "depth").orderBy("sent"))
-    keys = [F.col(f"t.{c}").eqNullSafe(F.col(f"b.{c}")) for c in ("scope", "root", "depth")]
-    placed = thread.withColumn("inside", inside).alias("t").join(before.alias("b"), keys[0] & keys[1] & keys[2]).select("t.*", (F.col("before") + F.col("inside") - 1).alias("place"))
+    same = [F.col(c).eqNullSafe(F.col(f"at_{c}")) for c in ("scope", "root", "depth")]
+    placed = thread.withColumn("inside", inside).join(before, same[0] & same[1] & same[2]).withColumn("place", F.col("before") + F.col("inside") - 1)
     turn = F.struct("place", "depth", "sent", "role", "clean")
-    return placed.groupBy("scope", "root", F.expr(f"place div {turns}").alias("segment")).agg(F.array_sort(F.collect_list(turn)).alias("turns"))
+    records = placed.groupBy("scope", "root", F.expr(f"place div {turns}").alias("segment"))
+    return records.agg(F.array_sort(F.collect_list(turn)).alias("turns"), F.first("quotes").alias("n_quotes"), F.first("links").alias("n_linked"))
 
 
 def formatted(turns: Column) -> Column:
@@ -171,11 +173,8 @@ def conversations(messages: DataFrame, scope: str = "conv_id", order: str = "tur
     (scope, root_turn, segment, n_messages, deepest, n_quotes, n_linked, turn_order, chat).
     """
     thread = stored(threads(as_mail(distinct_messages(messages, scope, order))), "quote-threads")
-    chats = chat_segments(thread, turns)
-    sums = thread.groupBy("scope", "root").agg(F.sum("n_quotes").alias("n_quotes"), F.sum("n_linked").alias("n_linked"))
-    both = chats.alias("c").join(sums.alias("s"), F.col("c.scope").eqNullSafe(F.col("s.scope")) & F.col("c.root").eqNullSafe(F.col("s.root")))
-    return both.select(
-        F.col("c.scope").alias(scope), F.col("c.root").alias("root_turn"), "segment", F.size("turns").cast("long").alias("n_messages"), F.array_max(F.col("turns.depth")).alias("deepest"),
+    return chat_segments(thread, turns).select(
+        F.col("scope").alias(scope), F.col("root").alias("root_turn"), "segment", F.size("turns").cast("long").alias("n_messages"), F.array_max(F.col("turns.depth")).alias("deepest"),
         "n_quotes", "n_linked", F.array_join(F.transform("turns", lambda t: F.coalesce(t["sent"].cast("string"), F.lit(""))), ",").alias("turn_order"), formatted(F.col("turns")).alias("chat"),
     )
 
