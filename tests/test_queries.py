@@ -11,8 +11,12 @@ from phrasecat import registry
 
 SF = "/root/testdata/sf0.001"
 QUERIES, ORACLES = registry.queries(), registry.oracle_sql()
-#: long runs that their own tests cover
-LONG = {"exp_ticket_silhouettes", "exp_cut_sweep", "exp_log_group_table", "exp_log_rare_class", "exp_log_accuracy", "exp_convergence", "pipeline_annotation", "exp_document_categories"}
+#: runs at the published settings, whose functions test_plans_and_streams.py holds at a short one
+LONG = {
+    "exp_ticket_silhouettes", "exp_page_silhouettes", "exp_cut_sweep", "exp_log_group_table", "exp_log_rare_class", "exp_log_accuracy", "exp_convergence", "pipeline_annotation",
+    "exp_document_categories", "exp_order_ticket_priorities", "exp_near_copies", "exp_embedding_categories", "exp_stage_costs", "improvement_ratio", "best_k",
+    "gibbs_blocked_topics", "no_switch_topics",
+}
 
 
 @pytest.fixture(scope="module")
