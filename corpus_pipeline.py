@@ -22,28 +22,28 @@ cloudpickle.register_pickle_by_value(phrasecat)
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose quality score is below the threshold go."""
+    """Documents whose quality score is below the threshold go; a null or empty text is scored like a blank one, repeated rows alike."""
     return quality_cnn.kept_by_quality(docs, table(spark, sf_dir, "labels"))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate component stays: the one with the smallest doc_id."""
+    """One document of each near-duplicate component stays: the one with the smallest doc_id.  Null and empty texts and null ids stay."""
     return near_dup.without_near_duplicates(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold a copy, edited or not, of a benchmark item go."""
+    """Documents that hold a copy, edited or not, of a benchmark item go; null and empty texts stay, and without items all do."""
     return decontaminate.without_contaminated(docs, table(spark, sf_dir, "benchmark"))
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Secrets in the texts, decoded layers included, are replaced by a mark of their kind; n_chars follows."""
+    """Secrets in the texts, decoded layers included, are replaced by a mark of their kind; n_chars follows.  A null text stays null."""
     cleaned = secret_layers.redacted(docs)
     return cleaned.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else cleaned
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document gets its slot and position in the mixture of sources."""
+    """Every document gets its slot and position in the mixture of sources; a null source is the source ''."""
     return pfair_mix.mixed(docs)
 
 
