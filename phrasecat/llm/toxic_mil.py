@@ -30,7 +30,7 @@ FOLDS, HELD_OUT = 4, 2
 TRAIN_ROWS = {0: 3000, 1: 1500}
 TRAIN_TOTAL = {0: 16 << 20, 1: 8 << 20}
 #: Sentences less likely than this are weak; those of a document, however many, count as one of 1 - exp(-LEAK).
-WEAK, LEAK = 0.2, 0.1
+WEAK, LEAK = 0.1, 0.1
 BITS = 20
 PREFIXES = (4, 6)  # bytes
 
@@ -88,7 +88,7 @@ class Model:
         return -np.expm1(LEAK * np.expm1(-np.bincount(b.document, miss * weak, b.n_documents) / LEAK) - strong)
 
 
-def fit(texts: list[bytes], y: np.ndarray, *, rounds: int = 140, rate: float = 2.0, lasso: float = 1.5, calm: float = 25.0, least: int = 5) -> Model:
+def fit(texts: list[bytes], y: np.ndarray, *, rounds: int = 140, rate: float = 2.0, lasso: float = 0.7, calm: float = 25.0, least: int = 5) -> Model:
     """Full-batch Adagrad on the document loss, with a soft threshold that keeps words of weak evidence at zero.
 
     Words can only add to a sentence's score: harmless words never excuse an offending one.
