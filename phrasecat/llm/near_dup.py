@@ -13,7 +13,8 @@
 
 Defined results: null text counts as empty; an empty set has no links, n_shingles 0, its own doc_id as component;
 a null doc_id is never linked (component null, kept true); rows that repeat a doc_id are one document of several
-texts and share its component; ties go to the smaller doc_id; an empty table gives an empty table.
+texts and share its component; ties go to the smaller doc_id; an empty table gives an empty table.  doc_id is an
+integer or a string of one; other ids are to be numbered first.
 """
 
 from __future__ import annotations
